@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from twigspark.llm import hilbert_shards, mixing
+from twigspark.llm import hilbert_shards, mixing, simhash, warc
 from twigspark.llm.common import table
 
 
@@ -14,14 +14,22 @@ def op2_hilbert_shards(spark: SparkSession, folder: str) -> DataFrame:
     return hilbert_shards.shard_query(table(spark, folder, "documents"))
 
 
+def op3_warc_transactions(spark: SparkSession, folder: str) -> DataFrame:
+    return warc.captures_query(table(spark, folder, "pages", "page_id", "url", "html"))
+
+
+def op4_simhash(spark: SparkSession, folder: str) -> DataFrame:
+    return simhash.edited_pairs(table(spark, folder, "documents", "doc_id", "text"))
+
+
 def op7_quality_mix(spark: SparkSession, folder: str) -> DataFrame:
     mixed = mixing.mix_labelled(table(spark, folder, "documents"), table(spark, folder, "labels"))
     return mixed.select("doc_id", "size", "source_size", "target", "taken")
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {f.__name__: f for f in (op2_hilbert_shards, op7_quality_mix)}
+    return {f.__name__: f for f in (op2_hilbert_shards, op3_warc_transactions, op4_simhash, op7_quality_mix)}
 
 
 def oracle_sql() -> dict[str, str]:
-    return {"op7_quality_mix": mixing.ORACLE}
+    return {"op3_warc_transactions": warc.ORACLE, "op7_quality_mix": mixing.ORACLE}
