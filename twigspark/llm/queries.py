@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from twigspark.llm import hilbert_shards, mixing, simhash, warc
+from twigspark.llm import bayes_minhash, hilbert_shards, mixing, simhash, warc
 from twigspark.llm.common import table
 
 
@@ -27,9 +27,14 @@ def op7_quality_mix(spark: SparkSession, folder: str) -> DataFrame:
     return mixed.select("doc_id", "size", "source_size", "target", "taken")
 
 
+def op8_bayes_minhash(spark: SparkSession, folder: str) -> DataFrame:
+    found = bayes_minhash.near_duplicates(table(spark, folder, "documents", "doc_id", "text"))
+    return found.select("doc_id", "n_shingles", "component_id", "kept")
+
+
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {f.__name__: f for f in (op2_hilbert_shards, op3_warc_transactions, op4_simhash, op7_quality_mix)}
+    return {f.__name__: f for f in (op2_hilbert_shards, op3_warc_transactions, op4_simhash, op7_quality_mix, op8_bayes_minhash)}
 
 
 def oracle_sql() -> dict[str, str]:
-    return {"op3_warc_transactions": warc.ORACLE, "op7_quality_mix": mixing.ORACLE}
+    return {"op3_warc_transactions": warc.ORACLE, "op7_quality_mix": mixing.ORACLE, "op8_bayes_minhash": bayes_minhash.ORACLE}
