@@ -6,10 +6,14 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from twigspark.llm import bayes_minhash, hilbert_shards, mixing, simhash, warc
+from twigspark.llm import bayes_minhash, hilbert_shards, mixing, runlength_dedup, simhash, warc
 from twigspark.llm.common import table
 
 
+def op1_runlength_dedup(spark: SparkSession, folder: str) -> DataFrame:
+    return runlength_dedup.removal_report(table(spark, folder, "documents", "doc_id", "text"))
+
+
 def op2_hilbert_shards(spark: SparkSession, folder: str) -> DataFrame:
     return hilbert_shards.shard_query(table(spark, folder, "documents"))
 
@@ -33,7 +37,7 @@ def op8_bayes_minhash(spark: SparkSession, folder: str) -> DataFrame:
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {f.__name__: f for f in (op2_hilbert_shards, op3_warc_transactions, op4_simhash, op7_quality_mix, op8_bayes_minhash)}
+    return {f.__name__: f for f in (op1_runlength_dedup, op2_hilbert_shards, op3_warc_transactions, op4_simhash, op7_quality_mix, op8_bayes_minhash)}
 
 
 def oracle_sql() -> dict[str, str]:
