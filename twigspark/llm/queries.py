@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from twigspark.llm import bayes_minhash, hilbert_shards, mixing, runlength_dedup, simhash, warc
+from twigspark.llm import bayes_minhash, crf_langid, drr_packing, hilbert_shards, mixing, runlength_dedup, simhash, warc
 from twigspark.llm.common import table
 
 
@@ -36,8 +36,17 @@ def op8_bayes_minhash(spark: SparkSession, folder: str) -> DataFrame:
     return found.select("doc_id", "n_shingles", "component_id", "kept")
 
 
+def op9_mixture_packing(spark: SparkSession, folder: str) -> DataFrame:
+    packed = drr_packing.pack(table(spark, folder, "documents", "doc_id", "source", "text"))
+    return packed.select("doc_id", "start", "length", "ids_crc32", "doc_tokens", "sequence_id", "offset")
+
+
+def op10_crf_langid(spark: SparkSession, folder: str) -> DataFrame:
+    return crf_langid.identify(table(spark, folder, "documents", "doc_id", "text", "lang"))
+
+
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {f.__name__: f for f in (op1_runlength_dedup, op2_hilbert_shards, op3_warc_transactions, op4_simhash, op7_quality_mix, op8_bayes_minhash)}
+    return {f.__name__: f for f in (op1_runlength_dedup, op2_hilbert_shards, op3_warc_transactions, op4_simhash, op7_quality_mix, op8_bayes_minhash, op9_mixture_packing, op10_crf_langid)}
 
 
 def oracle_sql() -> dict[str, str]:
