@@ -54,12 +54,13 @@ def source_targets(sized: DataFrame, cycle=CYCLE, share: float = SHARE, ceiling:
     return levelled.withColumn("_level", chosen).select("source", "source_size", target.alias("target"))
 
 
-def mix(docs: DataFrame, weight: Column | None = None, **policy) -> DataFrame:
+def mix(docs: DataFrame, weight: Column | None = None, carry: tuple[str, ...] = (), **policy) -> DataFrame:
     """``doc_id, source, size, source_size, target, copies, taken`` for every row of ``docs`` (``doc_id, text, source`` and
     whatever ``weight`` reads). ``copies`` is how often the mix takes the document, ``taken`` the words that makes. The
     document in which the fractional epoch ends is taken if that brings the source nearer to its target."""
+    # ``carry`` names further columns to pass through
     weight = F.lit(1.0) if weight is None else weight
-    sized = docs.select("doc_id", "source", word_count(F.col("text")).alias("size"), exponential_key(F.col("doc_id"), weight).alias("key"), crc32_utf8(F.col("text")).alias("crc"))
+    sized = docs.select(*carry, "doc_id", "source", word_count(F.col("text")).alias("size"), exponential_key(F.col("doc_id"), weight).alias("key"), crc32_utf8(F.col("text")).alias("crc"))
     order = [F.col("source").asc_nulls_last(), F.col("key"), F.col("doc_id").asc_nulls_last(), F.col("crc"), F.col("size")]
     cut = slices(sized, order, "mix")
     targets = source_targets(cut, **policy).withColumnRenamed("source", "_source")
@@ -68,7 +69,7 @@ def mix(docs: DataFrame, weight: Column | None = None, **policy) -> DataFrame:
     left = F.col("target") - F.col("epochs") * F.col("source_size")
     part = (F.col("size") > 0) & (F.col("before") + F.col("size") / 2 <= left)
     copies = F.when(F.col("size") > 0, F.col("epochs") + part.cast("long")).otherwise(0).cast("long")
-    return placed.withColumn("epochs", epochs.cast("long")).withColumn("copies", copies).select("doc_id", "source", "size", "source_size", "target", "copies", (F.col("copies") * F.col("size")).alias("taken"), "crc")
+    return placed.withColumn("epochs", epochs.cast("long")).withColumn("copies", copies).select("doc_id", "source", "size", "source_size", "target", "copies", (F.col("copies") * F.col("size")).alias("taken"), *carry)
 
 
 def quality_weights(labels: DataFrame) -> DataFrame:
@@ -77,10 +78,18 @@ def quality_weights(labels: DataFrame) -> DataFrame:
     return best.select(F.col("doc_id").alias("_labelled"), F.when(F.col("q") == 1, 2.0).when(F.col("q") == 0, 0.5).otherwise(1.0).alias("weight"))
 
 
-def mix_labelled(docs: DataFrame, labels: DataFrame, **policy) -> DataFrame:
+def mix_labelled(docs: DataFrame, labels: DataFrame, carry: tuple[str, ...] = (), **policy) -> DataFrame:
     """``mix`` with the weights of ``quality_weights``."""
-    plain = docs.select("doc_id", "text", "source")
-    return mix(plain.join(quality_weights(labels), F.col("doc_id") == F.col("_labelled"), "left"), F.col("weight"), **policy)
+    plain = docs.select(*carry, "doc_id", "source", "text")
+    return mix(plain.join(quality_weights(labels), F.col("doc_id") == F.col("_labelled"), "left"), F.col("weight"), carry, **policy)
+
+
+def mixed_documents(docs: DataFrame, labels: DataFrame, **policy) -> DataFrame:
+    """``docs``, all its columns, each row as often as the mix takes it."""
+    numbered = docs.withColumn("_row", F.monotonically_increasing_id())
+    taken = mix_labelled(numbered, labels, ("_row",), **policy).where("copies > 0").select("_row", F.col("copies").cast("int").alias("_copies"))
+    again = numbered.join(taken, "_row").withColumn("_turn", F.explode(F.sequence(F.lit(1), F.col("_copies"))))
+    return again.select(*docs.columns)
 
 
 ORACLE = """

@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from twigspark.llm import bayes_minhash, crf_langid, drr_packing, hilbert_shards, mixing, runlength_dedup, simhash, warc
+from twigspark.llm import bayes_minhash, crf_langid, drr_packing, hilbert_shards, html_blocks, kmeans_tree, mixing, runlength_dedup, simhash, warc
 from twigspark.llm.common import table
 
 
@@ -26,6 +26,14 @@ def op4_simhash(spark: SparkSession, folder: str) -> DataFrame:
     return simhash.edited_pairs(table(spark, folder, "documents", "doc_id", "text"))
 
 
+def op5_kmeans_tree(spark: SparkSession, folder: str) -> DataFrame:
+    return kmeans_tree.neighbours(table(spark, folder, "embeddings", "vec_id", "embedding"))
+
+
+def op6_html_blocks(spark: SparkSession, folder: str) -> DataFrame:
+    return html_blocks.extract(table(spark, folder, "pages", "page_id", "url", "html"))
+
+
 def op7_quality_mix(spark: SparkSession, folder: str) -> DataFrame:
     mixed = mixing.mix_labelled(table(spark, folder, "documents"), table(spark, folder, "labels"))
     return mixed.select("doc_id", "size", "source_size", "target", "taken")
@@ -46,7 +54,7 @@ def op10_crf_langid(spark: SparkSession, folder: str) -> DataFrame:
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {f.__name__: f for f in (op1_runlength_dedup, op2_hilbert_shards, op3_warc_transactions, op4_simhash, op7_quality_mix, op8_bayes_minhash, op9_mixture_packing, op10_crf_langid)}
+    return {f.__name__: f for f in (op1_runlength_dedup, op2_hilbert_shards, op3_warc_transactions, op4_simhash, op5_kmeans_tree, op6_html_blocks, op7_quality_mix, op8_bayes_minhash, op9_mixture_packing, op10_crf_langid)}
 
 
 def oracle_sql() -> dict[str, str]:
