@@ -278,13 +278,15 @@ def remove_repeats(docs: DataFrame, length: int = LENGTH, hot: int = HOT) -> Dat
     gone = features.where((F.col("copies") > 1) & (F.col("n_bytes") >= length)).select("_row", F.array(F.struct(F.lit(0).cast("int").alias("lo"), (F.col("n_bytes") - length).cast("int").alias("hi"))).alias("ranges"))
     cuts = stash(ranges.unionByName(gone), "repeat-cuts").withColumnRenamed("_row", "_cut_row")
 
+    names = docs.columns
+
     def cut(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             texts = batch.column("text").to_pylist()
             for i, found in enumerate(batch.column("ranges").to_pylist()):
                 if found:
                     texts[i] = without(texts[i].encode("utf-8", "surrogatepass"), merged(found, length)).decode("utf-8", "ignore")
-            yield pa.RecordBatch.from_arrays([pa.array(texts, pa.string()) if c == "text" else batch.column(c) for c in docs.columns], docs.columns)
+            yield pa.RecordBatch.from_arrays([pa.array(texts, pa.string()) if c == "text" else batch.column(c) for c in names], names)
 
     rows = docs.withColumn("_cut_at", F.monotonically_increasing_id()).join(cuts, F.col("_cut_at") == F.col("_cut_row"), "left")
     both = rows.select(*docs.columns, "ranges").mapInArrow(cut, docs.schema)
