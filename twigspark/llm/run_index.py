@@ -17,51 +17,59 @@ SEPARATOR = 0xFF
 
 def suffix_array(text: np.ndarray) -> np.ndarray:
     """Order of all suffixes, by doubling the compared length from eight bytes on until all differ (past the end counts as
-    smallest)."""
+    smallest). A suffix's rank is the place where its group of still equal suffixes begins; only those are sorted again."""
     n = len(text)
     padded = np.concatenate([text, np.zeros(8, np.uint8)]).tobytes()
     first = np.ndarray((n,), ">u8", padded, strides=(1,)).astype(np.uint64)
-    order = np.argsort(first, kind="stable")
-    step = first[order]
-    rank = np.empty(n, np.int64)
-    rank[order] = np.cumsum(np.concatenate([[0], (step[1:] != step[:-1]).astype(np.int64)]))
+    rank = np.zeros(n, np.int64)
+    open_ = np.argsort(first)
+    key = first[open_]
+    old = np.zeros(n, np.int64)  # the group, as sorted, that each open suffix comes from
     length = 8
-    while rank[order[-1]] < n - 1 and length < 2 * n:
-        ahead = np.zeros(n, np.int64)
-        if length < n:
-            ahead[: n - length] = rank[length:] + 1
-        key = rank * (n + 1) + ahead
-        order = np.argsort(key, kind="stable")
-        step = key[order]
-        rank = np.empty(n, np.int64)
-        rank[order] = np.cumsum(np.concatenate([[0], (step[1:] != step[:-1]).astype(np.int64)]))
+    while True:
+        spots = np.arange(len(open_))
+        fresh = np.concatenate([[True], (key[1:] != key[:-1]) | (old[1:] != old[:-1])])
+        group = np.maximum.accumulate(np.where(np.concatenate([[True], old[1:] != old[:-1]]), spots, 0))
+        rank[open_] = old + np.maximum.accumulate(np.where(fresh, spots, 0)) - group
+        alone = fresh & np.concatenate([fresh[1:], [True]])
+        open_ = open_[~alone]
+        if not len(open_) or length >= 2 * n:
+            break
+        ahead = open_ + length
+        follow = np.where(ahead < n, rank[np.minimum(ahead, n - 1)] + 1, 0)
+        key = rank[open_] * (n + 1) + follow
+        by = np.argsort(key)
+        open_, key = open_[by], key[by]
+        old = rank[open_]
         length *= 2
+    order = np.empty(n, np.int64)
+    order[rank] = np.arange(n)
     return order
 
 
 class RunLengthIndex:
     """Runs of the transform of ``strings``, and samples (position, common prefix with the neighbour) at run heads against the
-    suffix before, at run tails against the suffix after."""
+    suffix before, at run tails against the suffix after. Samples whose common prefix is below ``least`` are kept as 0: they say
+    nothing on matches of that length."""
 
-    def __init__(self, strings: list[bytes]):
+    def __init__(self, strings: list[bytes], least: int = 1):
         sizes = np.array([len(s) for s in strings], np.int64)
         self.starts = np.concatenate([[0], np.cumsum(sizes + 1)])[:-1].astype(np.int64)
-        self.sizes = sizes
+        self.sizes, self.least = sizes, least
         joined = bytes([SEPARATOR]).join(strings) + bytes([SEPARATOR])
         text = np.frombuffer(joined, np.uint8)
         self.length = n = len(text)
         order = suffix_array(text)
-        before = text[order - 1]  # the transform; position 0 is preceded by the last character
+        before = text[order - 1].astype(np.int16)  # the transform
+        before[order == 0] = -1  # nothing precedes the first position: a run of its own
         change = np.flatnonzero(before[1:] != before[:-1]) + 1
         self.run_heads = np.concatenate([[0], change])
         self.run_bytes = before[self.run_heads]
         self._padded = joined + bytes(8)
-        at_zero = np.flatnonzero(order == 0)
-        self.up = self._samples(order, np.concatenate([change, at_zero]), -1)
-        self.down = self._samples(order, np.concatenate([change - 1, at_zero]), 1)
+        self.up = self._samples(order, self.run_heads, -1)
+        self.down = self._samples(order, np.concatenate([change - 1, [n - 1]]), 1)
 
     def _samples(self, order: np.ndarray, spots: np.ndarray, side: int) -> tuple[np.ndarray, np.ndarray]:
-        spots = np.unique(spots)
         other = spots + side
         real = (other >= 0) & (other < self.length)
         place = order[spots]
@@ -76,6 +84,10 @@ class RunLengthIndex:
         words = np.ndarray((n,), "<u8", self._padded, strides=(1,))
         found = np.zeros(len(a), np.int64)
         alive = np.arange(len(a))
+        for at in (0, self.least // 2, self.least - 8) if self.least > 16 else ():
+            x, y = a[alive] + at, b[alive] + at
+            inside = (x < n) & (y < n)
+            alive = alive[inside][words[x[inside]] == words[y[inside]]]
         shift = 0
         while len(alive):
             x, y = a[alive] + shift, b[alive] + shift
@@ -90,7 +102,8 @@ class RunLengthIndex:
             found[alive[same]] = shift + 8
             alive = alive[same]
             shift += 8
-        return np.minimum(found, n - np.maximum(a, b))
+        found = np.minimum(found, n - np.maximum(a, b))
+        return np.where(found >= self.least, found, 0)
 
     def matching_statistics(self) -> np.ndarray:
         """For every position the length of the longest string that starts there and also starts at another position, cut at

@@ -100,6 +100,7 @@ def text_features(docs: DataFrame, length: int = LENGTH) -> DataFrame:
 def _sorted_out(occurrences: DataFrame, hot: int, name: str) -> tuple[DataFrame, DataFrame, DataFrame]:
     """From ``f, c, _row, lo, hi, m, weight``: spans repeated throughout, contexts to index, and contexts of hot groups."""
     group = occurrences.groupBy("f").agg(F.sum("weight").alias("_w"), (F.min("c") != F.max("c")).alias("mixed")).where("_w > 1").select("f", "mixed")
+    group = stash(group, f"{name}-groups")  # both sides of the join are then dealt for it alone, and a hot key can be split
     hits = stash(occurrences.join(group, "f"), f"{name}-hits")
     mixed = hits.where("mixed")
     content = mixed.groupBy("f", "c").agg(F.sum("weight").alias("_n"), F.min(F.struct("_row", "lo", "hi", "m")).alias("one"))
@@ -133,7 +134,7 @@ def _indexed(contexts: DataFrame, texts: DataFrame, length: int) -> DataFrame:
             yield pa.RecordBatch.from_arrays([pa.array(out["f"], pa.int64()), pa.array(out["_row"], pa.int64()), pa.array(out["lo"], pa.int32()), pa.array(out["data"], pa.binary())], list(out))
 
     def mark(block: list[tuple]) -> list[tuple[int, int, int]]:
-        index = RunLengthIndex([x[3] for x in block])
+        index = RunLengthIndex([x[3] for x in block], length)
         found = []
         for (_, row, lo, _), starts in zip(block, index.repeated_starts(length), strict=True):
             if len(starts):
