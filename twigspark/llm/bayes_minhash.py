@@ -7,7 +7,7 @@ checked on the full sets.
 
 A bucket of m classes is not expanded into its m(m-1)/2 pairs. First every class is checked against the smallest of its
 bucket; the links found give components. Only buckets that still hold several components are looked at again, and there only
-pairs from different components, in blocks of bounded size (a hot bucket becomes a grid of blocks) that emit survivors alone.
+pairs from different components, in blocks of bounded size (a hot bucket becomes a grid of blocks) that compare signatures and sets in place.
 So every candidate pair is checked unless its ends are already known to be connected, which cannot change a component.
 
 With 32 bands of 4 rows a pair at similarity 0.75 exactly shares no band with probability 5e-6.
@@ -157,48 +157,60 @@ def _likely(pairs: DataFrame, classes: DataFrame, percent: int) -> DataFrame:
     return sized.mapInArrow(prune, "a long, b long")
 
 
-def _across(buckets: DataFrame, percent: int, block: int = BLOCK) -> DataFrame:
-    """Candidate pairs ``a, b`` of different components from rows ``key, cid, comp, n_shingles, sig`` of buckets that hold
-    several components. Rows of the largest component of a bucket are not paired with each other: ``odd`` rows (all others)
-    meet all rows, in a grid of blocks."""
+def _across(buckets: DataFrame, percent: int, size: int, block: int = BLOCK) -> DataFrame:
+    """Links ``a, b`` between different components, from rows ``key, band, cid, comp, sig, text`` of buckets that hold several
+    components. Rows of the largest component of a bucket are not paired with each other: ``odd`` rows (all others) meet all
+    rows, in a grid of blocks. Pairs are pruned and checked inside a block, each in the first band that they share."""
     rules = least_matches(percent / 100)
     per = buckets.groupBy("key", "comp").agg(F.count("*").alias("c"))
     total = per.groupBy("key").agg(F.sum("c").alias("_all"), F.max(F.struct("c", "comp")).alias("_top"))
     shape = total.select("key", F.col("_top.comp").alias("_main"), F.ceil(F.col("_all") / block).cast("int").alias("_na"), F.greatest(F.lit(1), F.ceil((F.col("_all") - F.col("_top.c")) / block)).cast("int").alias("_no"))
-    rows = buckets.join(shape, "key")
+    rows = buckets.join(stash(shape, "near-shape"), "key")
     spot = F.xxhash64("cid")
-    alls = rows.select("key", F.explode(F.sequence(F.lit(0), F.col("_no") - 1)).alias("ob"), F.pmod(spot, F.col("_na")).cast("int").alias("ab"), F.lit(False).alias("odd"), "cid", "comp", "n_shingles", "sig")
-    odds = rows.where("comp <> _main").select("key", F.pmod(spot, F.col("_no")).cast("int").alias("ob"), F.explode(F.sequence(F.lit(0), F.col("_na") - 1)).alias("ab"), F.lit(True).alias("odd"), "cid", "comp", "n_shingles", "sig")
+    carried = ("band", "cid", "comp", "sig", "text")
+    alls = rows.select("key", F.explode(F.sequence(F.lit(0), F.col("_no") - 1)).alias("ob"), F.pmod(spot, F.col("_na")).cast("int").alias("ab"), F.lit(False).alias("odd"), *carried)
+    odds = rows.where("comp <> _main").select("key", F.pmod(spot, F.col("_no")).cast("int").alias("ob"), F.explode(F.sequence(F.lit(0), F.col("_na") - 1)).alias("ab"), F.lit(True).alias("odd"), *carried)
 
-    def compare(group: list) -> tuple[np.ndarray, np.ndarray]:
-        odd = np.array([x[0] for x in group])
-        cid, comp, n = (np.array([x[k] for x in group], np.int64) for k in (1, 2, 3))
+    def compare(group: list, known: WordHashes) -> list[tuple[int, int]]:
+        odd, (band, cid, comp) = np.array([x[0] for x in group]), (np.array([x[k] for x in group], np.int64) for k in (1, 2, 3))
         sig = np.frombuffer(b"".join(x[4] for x in group), np.uint32).reshape(len(group), -1)
-        one, rest = np.flatnonzero(odd), np.flatnonzero(~odd)
-        found: list[tuple[np.ndarray, np.ndarray]] = []
-        for i in one:
-            fits = rest[(comp[rest] != comp[i]) & (100 * np.minimum(n[rest], n[i]) >= percent * np.maximum(n[rest], n[i]))]
+        sets: dict[int, np.ndarray] = {}
+
+        def own(i: int) -> np.ndarray:
+            if i not in sets:
+                sets[i] = shingle_set(group[i][5], known, size)
+            return sets[i]
+
+        found, rest = [], np.flatnonzero(~odd)
+        for i in np.flatnonzero(odd).tolist():
+            fits = rest[comp[rest] != comp[i]]
+            fits = fits[survivors(np.broadcast_to(sig[i], (len(fits), sig.shape[1])), sig[fits], rules)]
             if len(fits):
-                kept = fits[survivors(np.broadcast_to(sig[i], (len(fits), sig.shape[1])), sig[fits], rules)]
-                found.append((np.minimum(cid[kept], cid[i]), np.maximum(cid[kept], cid[i])))
-        if not found:
-            return np.empty(0, np.int64), np.empty(0, np.int64)
-        return np.concatenate([x[0] for x in found]), np.concatenate([x[1] for x in found])
+                shared = (sig[fits] == sig[i]).reshape(len(fits), BANDS, ROWS).all(axis=2)
+                for j in fits[shared.argmax(axis=1) == band[i]].tolist():
+                    a, b = own(i), own(j)
+                    if 100 * min(len(a), len(b)) >= percent * max(len(a), len(b)):
+                        both = len(np.intersect1d(a, b, assume_unique=True))
+                        if 100 * both >= percent * (len(a) + len(b) - both):
+                            found.append((min(cid[i], cid[j]), max(cid[i], cid[j])))
+        return found
 
     def walk(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        known = WordHashes()
         current, group = None, []
+
+        def out(found: list) -> pa.RecordBatch:
+            return pa.RecordBatch.from_arrays([pa.array([x[k] for x in found], pa.int64()) for k in (0, 1)], ["a", "b"])
+
         for batch in batches:
-            out = []
-            for key, ob, ab, *row in zip(*(batch.column(c).to_pylist() for c in ("key", "ob", "ab", "odd", "cid", "comp", "n_shingles", "sig")), strict=True):
+            for key, ob, ab, *row in zip(*(batch.column(c).to_pylist() for c in ("key", "ob", "ab", "odd", *carried)), strict=True):
                 if (key, ob, ab) != current:
                     if group:
-                        out.append(compare(group))
+                        yield out(compare(group, known))
                     current, group = (key, ob, ab), []
                 group.append(row)
-            if out:
-                yield pa.RecordBatch.from_arrays([pa.array(np.concatenate([x[k] for x in out])) for k in (0, 1)], ["a", "b"])
         if group:
-            yield pa.RecordBatch.from_arrays([pa.array(x) for x in compare(group)], ["a", "b"])
+            yield out(compare(group, known))
 
     return alls.unionByName(odds).repartition("key", "ob", "ab").sortWithinPartitions("key", "ob", "ab").mapInArrow(walk, "a long, b long").distinct()
 
@@ -213,8 +225,9 @@ def near_duplicates(docs: DataFrame, percent: int = PERCENT, size: int = SHINGLE
     heads = equal.select("cid")
     classes = features.join(heads, F.col("_row") == F.col("cid"), "left_semi").select(F.col("_row").alias("cid"), "n_shingles", "bands", "sig")
 
-    keys = classes.select("cid", F.explode("bands").alias("key"))
+    keys = classes.select("cid", F.posexplode("bands").alias("band", "key"))
     shared = keys.groupBy("key").agg(F.min("cid").alias("rep"), F.count("*").alias("size")).where("size > 1")
+    shared = stash(shared, "near-shared")  # both sides of the join are then dealt for it alone, and a hot key can be split
     hits = stash(keys.join(shared, "key"), "near-hits")
     involved = hits.select("cid").distinct()
     numbered = docs.select("text").withColumn("_row", F.monotonically_increasing_id())
@@ -224,12 +237,11 @@ def near_duplicates(docs: DataFrame, percent: int = PERCENT, size: int = SHINGLE
     stars = hits.where("cid <> rep").select(F.col("rep").alias("a"), F.col("cid").alias("b")).distinct()
     links = stash(_checked(_likely(stars, signed, percent), texts, percent, size), "near-links")
     first = components(links, "a", "b").select(F.col("node").alias("cid"), "root")
-    named = hits.where("size > 2").join(first, "cid", "left").select("key", "cid", F.coalesce("root", "cid").alias("comp"))
-    mixed = named.groupBy("key").agg(F.min("comp").alias("_lo"), F.max("comp").alias("_hi")).where("_lo <> _hi").select("key")
-    open_ = named.join(mixed, "key").join(signed, "cid").select("key", "cid", "comp", "n_shingles", "sig")
-    tested = stars.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b"))
-    more = stash(_across(open_, percent).join(tested, ["a", "b"], "left_anti"), "near-across")
-    bridges = _checked(more, texts, percent, size)
+    named = hits.where("size > 2").join(first, "cid", "left").select("key", "band", "cid", F.coalesce("root", "cid").alias("comp"))
+    named = stash(named, "near-named")
+    mixed = stash(named.groupBy("key").agg(F.min("comp").alias("_lo"), F.max("comp").alias("_hi")).where("_lo <> _hi").select("key"), "near-mixed")
+    open_ = named.join(mixed, "key").join(signed.join(texts, "cid"), "cid").select("key", "band", "cid", "comp", "sig", "text")
+    bridges = _across(stash(open_, "near-open", "zstd"), percent, size)
     roots = components(stash(links.unionByName(bridges), "near-all-links"), "a", "b")
 
     spread = member.join(roots, F.col("cid") == F.col("node"), "left").select("_row", F.coalesce("root", "cid").alias("comp"))
