@@ -34,9 +34,9 @@ STEPS = 60
 SEED = 7
 UNKNOWN = "und"
 #: Distinct words whose emissions a worker remembers; beyond it, the memory starts afresh.
-REMEMBERED = 1 << 17
-#: Positions (padded) that one forward-backward pass takes.
-PASS = 1 << 18
+REMEMBERED = 400_000
+#: Positions of a block of a chain.
+STRIDE = 48
 
 
 def fold(doc_id: Column) -> Column:
@@ -54,7 +54,7 @@ def features(letters: str) -> list[int]:
     framed = f"^{letters}$"
     found = [f"p{letters[:k]}" for k in (1, 2, 3)] + [f"s{letters[-k:]}" for k in (1, 2, 3, 4)]
     found += [framed[i : i + 2] for i in range(len(framed) - 1)] + [framed[i : i + 3] for i in range(len(framed) - 2)]
-    return [zlib.crc32(x.encode("utf-8", "surrogatepass")) % TABLE for x in dict.fromkeys(found)]
+    return [zlib.crc32(x.encode("utf-8", "surrogatepass")) % TABLE for x in set(found)]
 
 
 class Tagger:
@@ -69,82 +69,114 @@ class Tagger:
         listed = self.lexicon.get(letters)
         return own if listed is None else own + self.emit[TABLE + listed]
 
-    def posteriors(self, scores: list[np.ndarray], each: bool = False) -> list[np.ndarray]:
-        """For each chain of emission scores (positions by languages) the posteriors, summed over the chain unless ``each``.
-        Chains of similar length advance together; shorter ones drop out as they end."""
-        out: list = [None] * len(scores)
-        longest_first = sorted(range(len(scores)), key=lambda i: -len(scores[i]))
-        at = 0
-        while at < len(longest_first):
-            width = max(1, len(scores[longest_first[at]]))
-            group = longest_first[at : at + max(1, PASS // width)]
-            for i, x in zip(group, self._pass([scores[i] for i in group], each), strict=True):
-                out[i] = x
-            at += len(group)
-        return out
-
-    def _pass(self, chains: list[np.ndarray], each: bool) -> list[np.ndarray]:
-        sizes = np.array([len(c) for c in chains])
-        n, k = int(sizes[0]), len(self.languages)
-        score = np.zeros((n, len(chains), k), np.float32)
-        for j, c in enumerate(chains):
-            score[: len(c), j] = np.exp(c - c.max(axis=1, keepdims=True)) if len(c) else 0
-        live = np.searchsorted(-sizes, -np.arange(n), side="left")  # chains longer than t
+    def posteriors(self, scores: np.ndarray, sizes: np.ndarray, each: bool = False) -> np.ndarray:
+        """Posteriors of chains whose emission scores (positions by languages) stand one after another in ``scores``, summed
+        over each chain, or of every position with ``each``.
+
+        Chains are cut into blocks, and all blocks advance together. One pass gives each block's transfer matrix, by which
+        the messages at the edges of the blocks follow exactly from chain start to chain end and back; two more passes carry them
+        through the blocks. Long chains therefore cost no more steps than short ones."""
+        k = len(self.languages)
         move = np.exp(self.move - self.move.max()).astype(np.float32)
         begin = np.exp(self.begin - self.begin.max()).astype(np.float32)
-        ahead = np.empty_like(score)
-        for t in range(n):
-            a = live[t]
-            step = score[t, :a] * (begin if t == 0 else ahead[t - 1, :a] @ move)
-            ahead[t, :a] = step / step.sum(axis=1, keepdims=True)
-        back = np.ones((len(chains), k), np.float32)
-        total = np.zeros((len(chains), k), np.float64)
-        for t in range(n - 1, -1, -1):
-            a = live[t]
-            if t + 1 < n and (b := live[t + 1]):
-                step = (score[t + 1, :b] * back[:b]) @ move.T
-                back[:b] = step / step.sum(axis=1, keepdims=True)
-            own = ahead[t, :a] * back[:a]
+        score = np.exp(scores - scores.max(axis=1, keepdims=True)) + np.float32(1e-20)
+        starts = np.cumsum(sizes) - sizes
+        count = -(-sizes // STRIDE)
+        chain = np.repeat(np.arange(len(sizes)), count)
+        first_block = np.cumsum(count) - count
+        turn = np.arange(len(chain)) - first_block[chain]
+        begins = starts[chain] + turn * STRIDE
+        length = np.minimum(STRIDE, sizes[chain] - turn * STRIDE)
+        order = np.argsort(-length, kind="stable")  # blocks that end early drop out from the back
+        begins, length = begins[order], length[order]
+        place = np.empty_like(order)
+        place[order] = np.arange(len(order))
+        live = np.searchsorted(-length, -np.arange(STRIDE + 1), side="left")
+        through = np.repeat(np.eye(k, dtype=np.float32)[None], len(order), axis=0)
+        for t in range(STRIDE):
+            n = live[t]
+            if not n:
+                break
+            part = through[:n] if t == 0 else (through[:n].reshape(-1, k) @ move).reshape(-1, k, k)
+            part = part * score[begins[:n] + t][:, None, :]
+            through[:n] = part / part.sum(axis=(1, 2), keepdims=True)
+        enter = np.empty((len(order), k), np.float32)
+        leave = np.ones((len(order), k), np.float32)
+        deep = np.argsort(-count, kind="stable")
+        for j in range(int(count.max())):
+            at = place[first_block[deep[: np.searchsorted(-count[deep], -j, side="left")]] + j]
+            if j == 0:
+                enter[at] = begin
+            else:
+                before = place[order[at] - 1]
+                step = np.einsum("bi,bij->bj", enter[before], through[before]) @ move
+                enter[at] = step / step.sum(axis=1, keepdims=True)
+        for j in range(int(count.max()) - 2, -1, -1):
+            at = place[first_block[deep[: np.searchsorted(-count[deep], -(j + 1), side="left")]] + j]
+            after = place[order[at] + 1]
+            step = np.einsum("bij,bj->bi", through[after], leave[after]) @ move.T
+            leave[at] = step / step.sum(axis=1, keepdims=True)
+        ahead = np.empty((STRIDE, len(order), k), np.float32)
+        for t in range(STRIDE):
+            n = live[t]
+            if not n:
+                break
+            step = score[begins[:n] + t] * (enter[:n] if t == 0 else ahead[t - 1, :n] @ move)
+            ahead[t, :n] = step / step.sum(axis=1, keepdims=True)
+        total = np.zeros((len(order), k))
+        out = np.empty_like(scores) if each else None
+        back = leave
+        for t in range(STRIDE - 1, -1, -1):
+            n = live[t]
+            if n and (m := live[t + 1]):
+                step = (score[begins[:m] + t + 1] * back[:m]) @ move.T
+                back[:m] = step / step.sum(axis=1, keepdims=True)
+            own = ahead[t, :n] * back[:n]
             own /= own.sum(axis=1, keepdims=True)
-            total[:a] += own
+            total[:n] += own
             if each:
-                ahead[t, :a] = own
-        return [ahead[: sizes[j], j].copy() for j in range(len(chains))] if each else list(total)
+                out[begins[:n] + t] = own
+        return out if each else np.stack([np.bincount(chain[order], total[:, i], len(sizes)) for i in range(k)], axis=1)
 
     def label_words(self, text: str) -> list[tuple[str, str, float]]:
         """Word, language and posterior of every word with letters."""
         words = [w for w in text.split() if core(w)]
         if not words:
             return []
-        found = self.posteriors([np.stack([self.word(core(w)) for w in words])], each=True)[0]
+        found = self.posteriors(np.stack([self.word(core(w)) for w in words]), np.array([len(words)]), each=True)
         best = found.argmax(axis=1)
         return [(w, self.languages[b], float(p[b])) for w, b, p in zip(words, best, found, strict=True)]
 
 
 class _Emissions(dict):
-    """Row of a word in a growing table of emission scores; -1 for words without letters."""
+    """Row of a word in a growing table of emission scores; -1 for words without letters. Words with the same letters share
+    a row."""
 
     def __init__(self, tagger: Tagger):
         super().__init__()
         self.tagger, self.used = tagger, 0
+        self.letters: dict[str, int] = {"": -1}
         self.rows = np.empty((1 << 12, len(tagger.languages)), np.float32)
 
     def __missing__(self, word: str) -> int:
         letters = core(word)
-        if not letters:
-            self[word] = -1
-            return -1
-        if self.used == len(self.rows):
-            self.rows = np.concatenate([self.rows, np.empty_like(self.rows)])
-        self.rows[self.used] = self.tagger.word(letters)
-        value = self[word] = self.used
-        self.used += 1
+        value = self.letters.get(letters)
+        if value is None:
+            if self.used == len(self.rows):
+                self.rows = np.concatenate([self.rows, np.empty_like(self.rows)])
+            self.rows[self.used] = self.tagger.word(letters)
+            value = self.letters[letters] = self.used
+            self.used += 1
+        self[word] = value
         return value
 
     def chain(self, text: str) -> np.ndarray:
+        """Emission scores of the words of a text that have letters."""
         if len(self) > REMEMBERED:
             self.clear()
-            self.used = 0
+        if self.used > REMEMBERED:
+            self.clear()
+            self.letters, self.used = {"": -1}, 0
         words = text.split()
         at = np.fromiter(map(self.__getitem__, words), np.int64, len(words))
         return self.rows[at[at >= 0]]
@@ -256,9 +288,9 @@ def predict(docs: DataFrame, tagger: Tagger | None) -> DataFrame:
         for batch in batches:
             for at in range(0, batch.num_rows, 1000):
                 part = batch.slice(at, 1000)
-                chains = [known.chain(t.as_py() or "").copy() for t in part.column("text")]
+                chains = [known.chain(t.as_py() or "") for t in part.column("text")]
                 found = [i for i, c in enumerate(chains) if len(c)]
-                sums = model.value.posteriors([chains[i] for i in found])
+                sums = model.value.posteriors(np.concatenate([chains[i] for i in found]), np.array([len(chains[i]) for i in found])) if found else []
                 langs, scores = [UNKNOWN] * len(chains), [0.0] * len(chains)
                 for i, s in zip(found, sums, strict=True):
                     best = int(s.argmax())
