@@ -16,7 +16,9 @@ empty result; further columns of the input are ignored. More than ``max_queues``
 
 from __future__ import annotations
 
+import re
 import zlib
+from array import array
 from collections.abc import Iterator
 
 import numpy as np
@@ -31,7 +33,7 @@ WINDOW = 4096
 END_ID = 2
 MAX_QUEUES = 256
 #: Distinct white-space separated chunks whose ids a worker remembers; beyond it, the memory starts afresh.
-REMEMBERED = 1 << 18
+REMEMBERED = 400_000
 
 PIECES = "doc_id long, start long, length long, ids_crc32 long, doc_tokens long, sequence_id long, offset long, queue int"
 
@@ -42,9 +44,19 @@ def tokenizer_path(name: str = "word_bpe_49k.json") -> str:
     return _tokenizer_assets.path(name)
 
 
+#: The tokenizer's letter, digit and white-space classes among the first 256 code points, and its pieces.
+_LETTER, _DIGIT, _SPACE = "a-zªµºÀ-ÖØ-öø-ÿ", "0-9²³¹¼½¾", "\t-\r \x85\xa0"
+_PIECE = re.compile(rf"'s|'t|'re|'ve|'m|'ll|'d|[{_LETTER}]+|[{_DIGIT}]|[^{_SPACE}{_LETTER}{_DIGIT}]+")
+# Byte-level alphabet: printable bytes stand for themselves, the others for the code points from 256 on, in order.
+_SEEN = [b for b in range(256) if 33 <= b <= 126 or 161 <= b <= 172 or b >= 174]
+_ALPHABET = {b: b if b in _SEEN else 256 + n for n, b in enumerate(_SEEN + [b for b in range(256) if b not in _SEEN], -len(_SEEN))}
+_NARROW = re.compile(r"[\x00-\xff]*")
+
+
 class ChunkIds(dict):
     """Token ids (as bytes) of a chunk between white space, remembered. The tokenizer drops white space and never joins
-    across it, so chunks can be encoded one by one."""
+    across it, so chunks can be encoded one by one; in chunks of the first 256 code points (lower-casing maps them one to
+    one, and none combines) so can its pieces, which repeat far more often. Everything else goes to the tokenizer whole."""
 
     def __init__(self, path: str):
         from tokenizers import Tokenizer
@@ -52,12 +64,33 @@ class ChunkIds(dict):
         super().__init__()
         self.tokenizer = Tokenizer.from_file(path)
         self.kind = np.dtype("<u2" if self.tokenizer.get_vocab_size() <= 1 << 16 else "<u4")
+        self.code = "H" if self.kind.itemsize == 2 else "I"
+        self.by_piece = '"Split"' in self.tokenizer.to_str() and all(self._whole(x) == b"".join(map(self._piece, _PIECE.findall(x.lower()))) for x in ("It's", "a1b2,;x", "don't...", "Ünïcode²"))
+        self.pieces: dict[str, bytes] = {}
+
+    def _whole(self, chunk: str) -> bytes:
+        return np.array(self.tokenizer.encode(chunk, add_special_tokens=False).ids, self.kind).tobytes()
+
+    def _piece(self, piece: str) -> bytes:
+        written = piece.encode().decode("latin-1").translate(_ALPHABET)
+        return array(self.code, [x.id for x in self.tokenizer.model.tokenize(written)]).tobytes()
 
     def __missing__(self, chunk: str) -> bytes:
         if len(self) >= REMEMBERED:
             self.clear()
-        ids = self.tokenizer.encode(chunk, add_special_tokens=False).ids if chunk else []
-        value = self[chunk] = np.array(ids, self.kind).tobytes()
+        if self.by_piece and "<|" not in chunk and _NARROW.fullmatch(chunk):
+            found = []
+            for piece in _PIECE.findall(chunk.lower()):
+                known = self.pieces.get(piece)
+                if known is None:
+                    if len(self.pieces) >= REMEMBERED:
+                        self.pieces.clear()
+                    known = self.pieces[piece] = self._piece(piece)
+                found.append(known)
+            value = b"".join(found)
+        else:
+            value = self._whole(chunk) if chunk else b""
+        self[chunk] = value
         return value
 
     def encode(self, text: str) -> bytes:
