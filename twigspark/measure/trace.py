@@ -51,7 +51,7 @@ def survivors(trace: DataFrame) -> DataFrame:
 
 def pivot_reasons(trace: DataFrame) -> DataFrame:
     """Stop reasons as columns."""
-    return trace.groupBy("step").pivot("status", ["no_edge", "node_test", "match"]).agg(F.count("*")).na.fill(0)
+    return trace.groupBy("step").pivot("status", ["no_edge", "node_test", "match"]).agg(F.count(F.lit(1))).na.fill(0)
 
 
 def batch_waste(answers: DataFrame, cap_bits: int, bits: int) -> DataFrame:
