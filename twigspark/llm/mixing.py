@@ -15,7 +15,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from twigspark.llm.common import WORD, crc32_utf8, running, slices
+from twigspark.llm.common import WORD, crc32_utf8, running, slices, stash
 
 #: Weights of sources in code point order, repeating; total of the mix as a share of all words; most epochs of a source.
 CYCLE = (3, 1, 2)
@@ -54,13 +54,14 @@ def source_targets(sized: DataFrame, cycle=CYCLE, share: float = SHARE, ceiling:
     return levelled.withColumn("_level", chosen).select("source", "source_size", target.alias("target"))
 
 
-def mix(docs: DataFrame, weight: Column | None = None, carry: tuple[str, ...] = (), **policy) -> DataFrame:
-    """``doc_id, source, size, source_size, target, copies, taken`` for every row of ``docs`` (``doc_id, text, source`` and
-    whatever ``weight`` reads). ``copies`` is how often the mix takes the document, ``taken`` the words that makes. The
-    document in which the fractional epoch ends is taken if that brings the source nearer to its target."""
-    # ``carry`` names further columns to pass through
-    weight = F.lit(1.0) if weight is None else weight
-    sized = docs.select(*carry, "doc_id", "source", word_count(F.col("text")).alias("size"), exponential_key(F.col("doc_id"), weight).alias("key"), crc32_utf8(F.col("text")).alias("crc"))
+def mix(docs: DataFrame, weights: DataFrame | None = None, carry: tuple[str, ...] = (), **policy) -> DataFrame:
+    """``doc_id, source, size, source_size, target, copies, taken`` and the columns ``carry`` for every row of ``docs``
+    (``doc_id, text, source``). ``weights`` gives ``_labelled`` (a document id, once) and its ``weight``. ``copies`` is how often the mix
+    takes the document, ``taken`` the words that makes. The document in which the fractional epoch ends is taken if that
+    brings the source nearer to its target. Texts are measured once, in place; only sizes travel."""
+    slim = stash(docs.select(*carry, "doc_id", "source", word_count(F.col("text")).alias("size"), crc32_utf8(F.col("text")).alias("crc")), "mix-sizes")
+    weighted = slim.withColumn("weight", F.lit(1.0)) if weights is None else slim.join(weights, F.col("doc_id") == F.col("_labelled"), "left").drop("_labelled")
+    sized = weighted.withColumn("key", exponential_key(F.col("doc_id"), F.col("weight"))).drop("weight")
     order = [F.col("source").asc_nulls_last(), F.col("key"), F.col("doc_id").asc_nulls_last(), F.col("crc"), F.col("size")]
     cut = slices(sized, order, "mix")
     targets = source_targets(cut, **policy).withColumnRenamed("source", "_source")
@@ -80,8 +81,7 @@ def quality_weights(labels: DataFrame) -> DataFrame:
 
 def mix_labelled(docs: DataFrame, labels: DataFrame, carry: tuple[str, ...] = (), **policy) -> DataFrame:
     """``mix`` with the weights of ``quality_weights``."""
-    plain = docs.select(*carry, "doc_id", "source", "text")
-    return mix(plain.join(quality_weights(labels), F.col("doc_id") == F.col("_labelled"), "left"), F.col("weight"), carry, **policy)
+    return mix(docs, quality_weights(labels), carry, **policy)
 
 
 def mixed_documents(docs: DataFrame, labels: DataFrame, **policy) -> DataFrame:
