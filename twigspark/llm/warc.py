@@ -95,9 +95,10 @@ def transaction_records(pages: DataFrame, from_bytes: int = DEDUP_FROM) -> DataF
 def write_archives(pages: DataFrame, path: str, from_bytes: int = DEDUP_FROM, file_bytes: int = FILE_BYTES) -> None:
     """Write the transactions of ``pages`` as gzip-compressed WARC files of about ``file_bytes`` of payload. Records need not
     be with the others of their capture: readers join them."""
-    total = pages.agg(F.coalesce(F.sum(F.octet_length(F.col("html").cast("string"))), F.lit(0)).alias("b")).first()["b"]
+    shape = pages.agg(F.count("*").alias("n"), F.coalesce(F.sum(F.octet_length(F.col("html").cast("string"))), F.lit(0)).alias("b")).first()
+    most = max(3, 3 * shape["n"] * file_bytes // max(1, shape["b"]))
     records = transaction_records(pages, from_bytes)
-    records.repartition(max(1, -(-total // file_bytes))).write.option("lineSep", LINE + LINE).option("compression", "gzip").text(path)
+    records.write.option("lineSep", LINE + LINE).option("compression", "gzip").option("maxRecordsPerFile", most).text(path)
 
 
 def parse_records(data: bytes) -> Iterator[dict]:
