@@ -5,8 +5,8 @@ tree is fitted on the driver to a bounded sample (``SAMPLE`` vectors by digest o
 keeps a priority queue of nodes by distance of their centre, and opens leaves in that order. How many, is calibrated: some
 queries are answered exactly, and visits are widened until the leaves opened hold the chosen share of their true neighbours.
 
-Leaves are searched in cells of bounded size (a leaf with very many vectors or queries becomes a grid), each one matrix product;
-cells return their best few for each query, with exact double-precision scores, and ties go to the smaller id.
+Neighbouring leaves form a shelf. Shelves are searched in cells of bounded size (one with very many vectors or queries becomes a
+grid), by matrix products that leave out the leaves a query did not open; cells return their best few for each query, with exact double-precision scores, and ties go to the smaller id.
 
 Defined cases: vectors that are null, zero, of another length than most, or hold null or non-finite components take no part,
 nor do rows without id; a query's own row is every row with its id; other repeated rows are candidates each; fewer candidates
@@ -28,11 +28,13 @@ from twigspark.llm.common import stash
 SAMPLE = 20_000
 BRANCHES = 12
 LEAF = 48
-RECALL = 0.97
+RECALL = 0.95
 CALIBRATED_ON = 200
 NEIGHBOURS = 20
 EVERY = 20
-MEMBERS, QUERIES = 4096, 1024
+MEMBERS, QUERIES = 4096, 4096
+#: Neighbouring leaves that are searched in one cell.
+SHELF = 32
 
 
 class Tree:
@@ -129,13 +131,16 @@ def _lifted(points: np.ndarray, longest: float) -> np.ndarray:
     return np.concatenate([points, rest[:, None]], axis=1)
 
 
-def best(queries: np.ndarray, own: np.ndarray, ids: np.ndarray, points: np.ndarray, k: int) -> list[tuple[np.ndarray, np.ndarray]]:
-    """For each query the ids and scores of its ``k`` best points (its own id left out), best first, ties to the smaller id."""
-    rough = queries @ points.T
+def best(queries: np.ndarray, own: np.ndarray, ids: np.ndarray, points: np.ndarray, k: int, opened: np.ndarray | None = None) -> list[tuple[np.ndarray, np.ndarray]]:
+    """For each query the ids and scores of its ``k`` best points (its own id left out), best first, ties to the smaller id.
+    ``opened`` says which points a query may see."""
     out = []
     for i in range(len(queries)):
-        scores = rough[i]
-        other = np.flatnonzero(ids != own[i])
+        if i % 128 == 0:
+            rough = queries[i : i + 128] @ points.T
+        scores = rough[i % 128]
+        seen = ids != own[i]
+        other = np.flatnonzero(seen if opened is None else seen & opened[i])
         if len(other) > k:
             line = np.partition(scores[other], len(other) - k)[len(other) - k]
             other = other[scores[other] >= line - 1e-9 * (1 + abs(line))]
@@ -213,51 +218,56 @@ def neighbours(vectors: DataFrame, k: int = NEIGHBOURS, every: int = EVERY, reca
 
     def open_leaves(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            ids, at, leaves = batch.column("vec_id").to_numpy(), [], []
+            ids, at, shelves, opened = batch.column("vec_id").to_numpy(), [], [], []
             for i, v in enumerate(_matrix(batch.column("vec"))):
-                seen = opened = 0
+                seen, count, mine = 0, 0, {}
                 for leaf in tree.value.best_bins(np.append(v, 0.0)):
-                    opened += 1
+                    count += 1
                     if n := filled.get(leaf, 0):
                         seen += n
-                        at.append(i)
-                        leaves.append(leaf)
-                    if opened >= visits and seen > 2 * k:
+                        mine.setdefault(leaf // SHELF, []).append(leaf % SHELF)
+                    if count >= visits and seen > 2 * k:
                         break
-            yield pa.RecordBatch.from_arrays([pa.array(ids[at], pa.int64()), batch.column("vec").take(pa.array(at, pa.int64())), pa.array(leaves, pa.int64())], ["vec_id", "vec", "leaf"])
-
-    asked = stash(asking.mapInArrow(open_leaves, "vec_id long, vec array<double>, leaf long"), "ann-asked")
-    grid = index.groupBy("leaf").agg(F.ceil(F.count("*") / MEMBERS).cast("int").alias("nm")).join(asked.groupBy("leaf").agg(F.ceil(F.count("*") / QUERIES).cast("int").alias("nq")), "leaf")
-    grid = F.broadcast(grid)  # one row a leaf
+                for shelf, leaves in mine.items():
+                    at.append(i)
+                    shelves.append(shelf)
+                    opened.append(sum(1 << x for x in leaves))
+            yield pa.RecordBatch.from_arrays([pa.array(ids[at], pa.int64()), batch.column("vec").take(pa.array(at, pa.int64())), pa.array(shelves, pa.int64()), pa.array(opened, pa.int64())], ["vec_id", "vec", "shelf", "leaf"])
+
+    asked = stash(asking.mapInArrow(open_leaves, "vec_id long, vec array<double>, shelf long, leaf long"), "ann-asked")  # leaf: bits of the leaves opened
+    placed = index.select("vec_id", "vec", F.expr(f"leaf div {SHELF}").alias("shelf"), (F.col("leaf") % SHELF).alias("leaf"))
+    grid = placed.groupBy("shelf").agg(F.ceil(F.count("*") / MEMBERS).cast("int").alias("nm")).join(asked.groupBy("shelf").agg(F.ceil(F.count("*") / QUERIES).cast("int").alias("nq")), "shelf")
+    grid = F.broadcast(grid)  # one row a shelf
     spot = F.xxhash64("vec_id")
-    members = index.join(grid, "leaf").select("leaf", F.pmod(spot, F.col("nm")).cast("int").alias("mb"), F.explode(F.sequence(F.lit(0), F.col("nq") - 1)).alias("qb"), F.lit(True).alias("member"), "vec_id", "vec")
-    askers = asked.join(grid, "leaf").select("leaf", F.explode(F.sequence(F.lit(0), F.col("nm") - 1)).alias("mb"), F.pmod(spot, F.col("nq")).cast("int").alias("qb"), F.lit(False).alias("member"), "vec_id", "vec")
+    members = placed.join(grid, "shelf").select("shelf", F.pmod(spot, F.col("nm")).cast("int").alias("mb"), F.explode(F.sequence(F.lit(0), F.col("nq") - 1)).alias("qb"), F.lit(True).alias("member"), "vec_id", "vec", "leaf")
+    askers = asked.join(grid, "shelf").select("shelf", F.explode(F.sequence(F.lit(0), F.col("nm") - 1)).alias("mb"), F.pmod(spot, F.col("nq")).cast("int").alias("qb"), F.lit(False).alias("member"), "vec_id", "vec", "leaf")
 
     def search(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         current, parts = None, []
 
-        def solve() -> pa.RecordBatch | None:
-            member, ids, vec = (np.concatenate([p[i] for p in parts]) for i in range(3))
-            rows = best(vec[~member], ids[~member], ids[member], vec[member], k) if member.any() else []
-            if not rows:
-                return None
-            return pa.RecordBatch.from_arrays([pa.array(np.repeat(ids[~member], [len(x[0]) for x in rows])), pa.array(np.concatenate([x[0] for x in rows])), pa.array(np.concatenate([x[1] for x in rows]))], ["query_id", "vec_id", "score"])
+        def solve() -> Iterator[pa.RecordBatch]:
+            member, ids, vec, leaf = (np.concatenate([p[i] for p in parts]) for i in range(4))
+            queries, own, points, names = vec[~member], ids[~member], vec[member], ids[member]
+            for at in range(0, len(queries) if len(points) else 0, 512):
+                part = slice(at, at + 512)
+                opened = (leaf[~member][part, None] >> leaf[member][None, :] & 1).astype(bool)
+                rows = best(queries[part], own[part], names, points, k, opened)
+                yield pa.RecordBatch.from_arrays([pa.array(np.repeat(own[part], [len(x[0]) for x in rows])), pa.array(np.concatenate([x[0] for x in rows])), pa.array(np.concatenate([x[1] for x in rows]))], ["query_id", "vec_id", "score"])
 
         for batch in batches:
             if not batch.num_rows:
                 continue
-            cell = np.stack([batch.column(c).to_numpy() for c in ("leaf", "mb", "qb")], axis=1)
-            member = batch.column("member").to_numpy(zero_copy_only=False)
-            ids, vec = batch.column("vec_id").to_numpy(), _matrix(batch.column("vec"))
+            cell = np.stack([batch.column(c).to_numpy() for c in ("shelf", "mb", "qb")], axis=1)
+            rows = (batch.column("member").to_numpy(zero_copy_only=False), batch.column("vec_id").to_numpy(), _matrix(batch.column("vec")), batch.column("leaf").to_numpy())
             cuts = [0, *(np.flatnonzero((cell[1:] != cell[:-1]).any(axis=1)) + 1).tolist(), len(cell)]
             for a, b in zip(cuts[:-1], cuts[1:], strict=True):
                 if (now := tuple(cell[a].tolist())) != current:
-                    if parts and (out := solve()) is not None:
-                        yield out
+                    if parts:
+                        yield from solve()
                     current, parts = now, []
-                parts.append((member[a:b], ids[a:b], vec[a:b]))
-        if parts and (out := solve()) is not None:
-            yield out
+                parts.append(tuple(x[a:b] for x in rows))
+        if parts:
+            yield from solve()
 
-    cells = members.unionByName(askers).repartition("leaf", "mb", "qb").sortWithinPartitions("leaf", "mb", "qb")
+    cells = members.unionByName(askers).repartition("shelf", "mb", "qb").sortWithinPartitions("shelf", "mb", "qb")
     return _top(cells.mapInArrow(search, "query_id long, vec_id long, score double"), k).select("query_id", "rank", "vec_id", "score")
