@@ -197,12 +197,13 @@ def repeated_spans(docs: DataFrame, length: int = LENGTH, hot: int = HOT) -> tup
     made = stash(text_features(docs, length), "repeat-features")
     equal = made.groupBy("sha").agg(F.count("*").alias("copies"), F.min("_row").alias("_first"))
     features = stash(made.select("_row", "doc_id", "n_bytes", "sha").join(equal, "sha"), "repeat-copies")
-    first = features.where((F.col("_row") == F.col("_first")) & (F.col("n_bytes") >= length)).select("_row")
-    one = made.select("_row", "f", "c", "lo", "hi", "m").join(first, "_row")
-    zipped = one.select("_row", F.explode(F.arrays_zip("f", "c", "lo", "hi", "m")).alias("x")).select("x.f", "x.c", "_row", "x.lo", "x.hi", "x.m", F.lit(1).alias("weight"))
+    zipped = made.select("_row", F.explode(F.arrays_zip("f", "c", "lo", "hi", "m")).alias("x")).select("x.f", "x.c", "_row", "x.lo", "x.hi", "x.m", F.lit(1).alias("weight"))
     whole, plain, crowded = _sorted_out(zipped, hot, "repeat-0")
 
-    involved = whole.select("_row").unionByName(plain.select("_row")).unionByName(crowded.select("_row")).distinct()
+    # copies of a text only bear witness; their own bytes go anyway, so their texts are not fetched for the ranges found
+    sole = features.where("copies = 1").select("_row")
+    touched = whole.select("_row").distinct().join(sole, "_row", "left_semi")
+    involved = touched.unionByName(plain.select("_row")).unionByName(crowded.select("_row")).distinct()
     numbered = docs.select("text").withColumn("_row", F.monotonically_increasing_id())
     texts = stash(numbered.join(involved, "_row"), "repeat-texts", "zstd")
 
@@ -218,7 +219,6 @@ def repeated_spans(docs: DataFrame, length: int = LENGTH, hot: int = HOT) -> tup
     marked = found[0]
     for x in found[1:]:
         marked = marked.unionByName(x)
-    sole = features.where("copies = 1").select("_row")
     ranges = marked.join(sole, "_row").groupBy("_row").agg(F.sort_array(F.collect_list(F.struct("lo", "hi"))).alias("ranges"))
 
     return features, ranges, texts
