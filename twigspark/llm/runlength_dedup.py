@@ -205,7 +205,8 @@ def repeated_spans(docs: DataFrame, length: int = LENGTH, hot: int = HOT) -> tup
     touched = whole.select("_row").distinct().join(sole, "_row", "left_semi")
     involved = touched.unionByName(plain.select("_row")).unionByName(crowded.select("_row")).distinct()
     numbered = docs.select("text").withColumn("_row", F.monotonically_increasing_id())
-    texts = stash(numbered.join(involved, "_row"), "repeat-texts", "zstd")
+    # by sort-merge at every size: what is asked for grows with the documents
+    texts = stash(numbered.join(involved.hint("merge"), "_row"), "repeat-texts", "zstd")
 
     found = [whole, stash(_indexed(plain, texts, length), "repeat-marks-0")]
     for depth, step in enumerate((STEP, 1), 1):
