@@ -97,8 +97,9 @@ def text_features(docs: DataFrame, length: int = LENGTH) -> DataFrame:
     return rows.mapInArrow(compute, "_row long, doc_id long, n_bytes long, sha binary, f array<long>, c array<long>, lo array<int>, hi array<int>, m array<int>")
 
 
-def _sorted_out(occurrences: DataFrame, hot: int, name: str) -> tuple[DataFrame, DataFrame, DataFrame]:
-    """From ``f, c, _row, lo, hi, m, weight``: spans repeated throughout, contexts to index, and contexts of hot groups."""
+def _sorted_out(occurrences: DataFrame, hot: int, name: str) -> tuple[DataFrame, DataFrame]:
+    """From ``f, c, _row, lo, hi, m, weight``: spans repeated throughout, and the contexts to index (``hot``: those of hot
+    groups, to be dealt anew before)."""
     group = occurrences.groupBy("f").agg(F.sum("weight").alias("_w"), (F.min("c") != F.max("c")).alias("mixed")).where("_w > 1").select("f", "mixed")
     group = stash(group, f"{name}-groups")  # both sides of the join are then dealt for it alone, and a hot key can be split
     hits = stash(occurrences.join(group, "f"), f"{name}-hits")
@@ -109,16 +110,27 @@ def _sorted_out(occurrences: DataFrame, hot: int, name: str) -> tuple[DataFrame,
     whole = hits.where("not mixed").select("_row", "lo", "hi").unionByName(mixed.join(many, ["f", "c"], "left_semi").select("_row", "lo", "hi"))
     size = content.groupBy("f").agg(F.count("*").alias("_k"))
     asked = content.join(size, "f").select("f", "one.*", F.least(F.col("_n"), F.lit(2)).cast("int").alias("weight"), (F.col("_k") > hot).alias("hot"))
-    return whole, asked.where("not hot").drop("hot"), asked.where("hot").drop("hot")
+    return whole, asked
 
 
-def _with_texts(contexts: DataFrame, texts: DataFrame) -> DataFrame:
-    """The contexts of each text beside it, as one array; a text has no more of them than bytes."""
-    listed = contexts.groupBy("_row").agg(F.collect_list(F.struct("f", "lo", "hi", "m", "weight")).alias("asked"))
-    return texts.join(listed, "_row")
+def _with_texts(contexts: DataFrame, texts: DataFrame, name: str, further: DataFrame | None = None) -> DataFrame:
+    """``_row, text, asked``: the contexts of each text beside it, as one array (a text has no more of them than bytes), and
+    the texts of the rows of ``further``. Written, so that a text travels once for all that is asked of it. By sort-merge at
+    every size: what is asked for grows with the documents."""
+    asked = contexts.select("_row", F.struct("f", "lo", "hi", "m", "weight", "hot").alias("x"))
+    if further is not None:
+        asked = asked.unionByName(further.select("_row", F.lit(None).cast(asked.schema["x"].dataType).alias("x")))
+    listed = asked.groupBy("_row").agg(F.collect_list("x").alias("asked"))
+    return stash(texts.select("_row", "text").join(listed.hint("merge"), "_row"), name, "zstd")
 
 
-def _indexed(contexts: DataFrame, texts: DataFrame, length: int) -> DataFrame:
+def _asked(texts: DataFrame, hot: bool) -> DataFrame:
+    """Of what ``_with_texts`` returns, the contexts of hot groups or the others, and the texts that have some."""
+    kept = F.filter("asked", lambda x: x["hot"] == hot)
+    return texts.where(F.size(kept) > 0).select("_row", "text", kept.alias("asked"))
+
+
+def _indexed(texts: DataFrame, length: int) -> DataFrame:
     """``_row, lo, hi``: ranges of repeated windows inside the contexts, by run-length indexes of bounded blocks."""
 
     def fetch(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -162,11 +174,11 @@ def _indexed(contexts: DataFrame, texts: DataFrame, length: int) -> DataFrame:
         if block:
             yield out(mark(block))
 
-    pieces = _with_texts(contexts, texts).select("_row", "text", "asked").mapInArrow(fetch, "f long, _row long, lo int, data binary")
+    pieces = texts.mapInArrow(fetch, "f long, _row long, lo int, data binary")
     return pieces.repartition("f").sortWithinPartitions("f").mapInArrow(index_blocks, "_row long, lo int, hi int")
 
 
-def _refined(contexts: DataFrame, texts: DataFrame, length: int, step: int) -> DataFrame:
+def _refined(texts: DataFrame, length: int, step: int) -> DataFrame:
     """The windows of the contexts as occurrences with a finer group: old group, step of the offset from the anchor, and the
     bytes that all windows of that step share. With ``step`` 1 those are the window itself."""
 
@@ -187,7 +199,7 @@ def _refined(contexts: DataFrame, texts: DataFrame, length: int, step: int) -> D
             kinds = (pa.int64(), pa.int64(), pa.int64(), *[pa.int32()] * 4)
             yield pa.RecordBatch.from_arrays([pa.array(v, t) for v, t in zip(out.values(), kinds, strict=True)], list(out))
 
-    return _with_texts(contexts, texts).select("_row", "text", "asked").mapInArrow(split, "f long, c long, _row long, lo int, hi int, m int, weight int")
+    return texts.mapInArrow(split, "f long, c long, _row long, lo int, hi int, m int, weight int")
 
 
 def repeated_spans(docs: DataFrame, length: int = LENGTH, hot: int = HOT) -> tuple[DataFrame, DataFrame, DataFrame]:
@@ -198,25 +210,24 @@ def repeated_spans(docs: DataFrame, length: int = LENGTH, hot: int = HOT) -> tup
     equal = made.groupBy("sha").agg(F.count("*").alias("copies"), F.min("_row").alias("_first"))
     features = stash(made.select("_row", "doc_id", "n_bytes", "sha").join(equal, "sha"), "repeat-copies")
     zipped = made.select("_row", F.explode(F.arrays_zip("f", "c", "lo", "hi", "m")).alias("x")).select("x.f", "x.c", "_row", "x.lo", "x.hi", "x.m", F.lit(1).alias("weight"))
-    whole, plain, crowded = _sorted_out(zipped, hot, "repeat-0")
+    whole, contexts = _sorted_out(zipped, hot, "repeat-0")
 
     # copies of a text only bear witness; their own bytes go anyway, so their texts are not fetched for the ranges found
     sole = features.where("copies = 1").select("_row")
     touched = whole.select("_row").distinct().join(sole, "_row", "left_semi")
-    involved = touched.unionByName(plain.select("_row")).unionByName(crowded.select("_row")).distinct()
     numbered = docs.select("text").withColumn("_row", F.monotonically_increasing_id())
-    # by sort-merge at every size: what is asked for grows with the documents
-    texts = stash(numbered.join(involved.hint("merge"), "_row"), "repeat-texts", "zstd")
+    texts = asking = _with_texts(contexts, numbered, "repeat-texts-0", touched)
 
-    found = [whole, stash(_indexed(plain, texts, length), "repeat-marks-0")]
+    found = [whole, stash(_indexed(_asked(asking, False), length), "repeat-marks-0")]
     for depth, step in enumerate((STEP, 1), 1):
+        crowded = _asked(asking, True)
         if crowded.isEmpty():
             break
-        limit = hot if step > 1 else 0
-        whole, plain, crowded = _sorted_out(_refined(crowded, texts, length, step), limit, f"repeat-{depth}")
+        whole, contexts = _sorted_out(_refined(crowded, length, step), hot if step > 1 else 0, f"repeat-{depth}")
         found.append(whole)
         if step > 1:
-            found.append(stash(_indexed(plain, texts, length), f"repeat-marks-{depth}"))
+            asking = _with_texts(contexts, crowded, f"repeat-texts-{depth}")
+            found.append(stash(_indexed(_asked(asking, False), length), f"repeat-marks-{depth}"))
     marked = found[0]
     for x in found[1:]:
         marked = marked.unionByName(x)
@@ -261,7 +272,7 @@ def removal_report(docs: DataFrame, length: int = LENGTH, hot: int = HOT) -> Dat
                 digests.append(hashlib.sha256(without(data, own)).hexdigest())
             yield pa.RecordBatch.from_arrays([pa.array(rows, pa.int64()), pa.array(removed, pa.int64()), pa.array(spans, pa.int64()), pa.array(digests, pa.string())], ["_row", "removed", "spans", "digest"])
 
-    done = texts.join(ranges, "_row").select("_row", "text", "ranges").mapInArrow(cut, "_row long, removed long, spans long, digest string")
+    done = texts.select("_row", "text").join(ranges, "_row").select("_row", "text", "ranges").mapInArrow(cut, "_row long, removed long, spans long, digest string")
     gone = (F.col("copies") > 1) & (F.col("n_bytes") >= length)
     joined = features.join(done, "_row", "left")
     return joined.select(
