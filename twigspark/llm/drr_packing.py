@@ -6,12 +6,14 @@ the target proportions (to within a token for each source), and only the last on
 
 Because deficits are plain arithmetic, the place of any token follows from its position in its source's queue: what a source
 has been served after w rounds is floor(w * window * share). So queues need no central loop: a partition counts its own tokens
-for each source, one small table of totals by partition and source gives the queue positions across partitions (and with them
-the deficits carried over), and the pieces of a document are computed where its ids are.
+for each source, and a table of totals by partition and source gives the queue positions across partitions (and with them the
+deficits carried over). The servings are a table too, a row for each source and round in which it is served; a running sum in
+order of round and source tells where in the packed stream each begins. Documents are cut at blocks of servings of their source
+and meet the block there. Nothing is held for all sources or all rounds at once, so any number of sources is dealt alike.
 
 Defined cases: null and empty texts are the single end token; a null source is a queue of its own; repeated rows are packed
 each; texts may be longer than a window (pieces are cut freely at the ends of a serving or a window); an empty table gives an
-empty result; further columns of the input are ignored. More than ``max_queues`` sources share queues by a hash of the source.
+empty result; further columns of the input are ignored.
 """
 
 from __future__ import annotations
@@ -27,15 +29,18 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from twigspark.llm.common import stash
+from twigspark.llm.common import running, slices, stash
 
 WINDOW = 4096
 END_ID = 2
-MAX_QUEUES = 256
+#: Servings of a source that are placed together.
+BLOCK = 64
+#: Blocks that one row of work is spread to at most.
+SPREAD = 64
 #: Distinct white-space separated chunks whose ids a worker remembers; beyond it, the memory starts afresh.
 REMEMBERED = 400_000
 
-PIECES = "doc_id long, start long, length long, ids_crc32 long, doc_tokens long, sequence_id long, offset long, queue int"
+PIECES = "doc_id long, start long, length long, ids_crc32 long, doc_tokens long, sequence_id long, offset long, queue long"
 
 
 def tokenizer_path(name: str = "word_bpe_49k.json") -> str:
@@ -97,103 +102,139 @@ class ChunkIds(dict):
         return b"".join(map(self.__getitem__, text.replace("\n", " ").replace("\t", " ").replace("\r", " ").split(" ")))
 
 
-def tokenized(docs: DataFrame, path: str, queues: list[str | None] | None, end_id: int = END_ID) -> DataFrame:
-    """``doc_id, queue, tokens, part, before, ids``: the ids of each text with the end id, and how many tokens of its queue
+def tokenized(docs: DataFrame, path: str, end_id: int = END_ID) -> DataFrame:
+    """``doc_id, source, tokens, part, before, ids``: the ids of each text with the end id, and how many tokens of its source
     came before it in its partition."""
-    place = {s: i for i, s in enumerate(queues)} if queues is not None else None
 
     def encode(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         known = ChunkIds(path)
         end, wide = np.array([end_id], known.kind).tobytes(), known.kind.itemsize
         part, seen = TaskContext.get().partitionId(), {}
         for batch in batches:
-            out: dict[str, list] = {k: [] for k in ("queue", "tokens", "before", "ids")}
+            out: dict[str, list] = {k: [] for k in ("tokens", "before", "ids")}
             for source, text in zip(batch.column("source").to_pylist(), batch.column("text"), strict=True):
                 ids = known.encode(text.as_py() or "") + end
-                queue = place[source] if place is not None else zlib.crc32((source or "").encode()) % MAX_QUEUES
-                out["queue"].append(queue)
                 out["tokens"].append(len(ids) // wide)
-                out["before"].append(seen.get(queue, 0))
-                seen[queue] = out["before"][-1] + len(ids) // wide
+                out["before"].append(seen.get(source, 0))
+                seen[source] = out["before"][-1] + len(ids) // wide
                 out["ids"].append(ids)
             n = batch.num_rows
-            yield pa.RecordBatch.from_arrays([batch.column("doc_id"), pa.array(out["queue"], pa.int32()), pa.array(out["tokens"], pa.int64()), pa.array([part] * n, pa.int32()), pa.array(out["before"], pa.int64()), pa.array(out["ids"], pa.binary())], ["doc_id", "queue", "tokens", "part", "before", "ids"])
-
-    return docs.select("doc_id", "source", "text").mapInArrow(encode, "doc_id long, queue int, tokens long, part int, before long, ids binary")
-
-
-class Rounds:
-    """Where the servings of each round begin. ``shares`` are integer weights of the queues (their token totals, for targets
-    equal to the corpus' own proportions); a queue serves at most its ``totals``."""
-
-    def __init__(self, totals: list[int], window: int = WINDOW, shares: list[int] | None = None):
-        self.totals, self.window = totals, window
-        self.shares = shares or totals
-        self.sum = max(1, sum(self.shares))
-        self._known: dict[int, list[int]] = {}
-
-    def served(self, queue: int, rounds: int) -> int:
-        return min(self.totals[queue], rounds * self.window * self.shares[queue] // self.sum)
-
-    def round_of(self, queue: int, token: int) -> int:
-        """The round that serves a token of a queue."""
-        return ((token + 1) * self.sum - 1) // (self.window * self.shares[queue])
-
-    def begins(self, rounds: int) -> list[int]:
-        """Place in the packed stream at which each queue's serving of a round begins."""
-        known = self._known.get(rounds)
-        if known is None:
-            if len(self._known) > 20000:
-                self._known.clear()
-            before = [self.served(q, rounds) for q in range(len(self.totals))]
-            at, known = sum(before), []
-            for q, b in enumerate(before):
-                known.append(at)
-                at += self.served(q, rounds + 1) - b
-            self._known[rounds] = known
-        return known
-
-    def pieces(self, queue: int, first: int, length: int) -> Iterator[tuple[int, int, int]]:
-        """``offset in the document, length, place in the stream`` of the pieces of tokens ``first ..`` of a queue."""
-        at, end = first, first + length
-        r = self.round_of(queue, at)
-        while at < end:
-            low, high = self.served(queue, r), self.served(queue, r + 1)
-            stop = min(end, high)
-            place = self.begins(r)[queue] + at - low
-            while at < stop:
-                n = min(stop - at, self.window - place % self.window)
-                yield at - first, n, place
-                at, place = at + n, place + n
-            r += 1
-
-
-def pack(docs: DataFrame, path: str | None = None, window: int = WINDOW, end_id: int = END_ID, max_queues: int = MAX_QUEUES) -> DataFrame:
+            yield pa.RecordBatch.from_arrays([batch.column("doc_id"), batch.column("source"), pa.array(out["tokens"], pa.int64()), pa.array([part] * n, pa.int32()), pa.array(out["before"], pa.int64()), pa.array(out["ids"], pa.binary())], ["doc_id", "source", "tokens", "part", "before", "ids"])
+
+    return docs.select("doc_id", "source", "text").mapInArrow(encode, "doc_id long, source string, tokens long, part int, before long, ids binary")
+
+
+class Servings:
+    """The servings of one queue of ``total`` tokens whose share of a window is ``total / whole``, numbered from 0 without the
+    rounds in which it is served nothing."""
+
+    def __init__(self, total: int, whole: int, window: int = WINDOW):
+        self.total, self.whole, self.earned = total, whole, window * total
+        self.each = self.earned >= whole  # a token a round at least: no round is left out
+        self.count = self.round_of(total - 1) + 1 if self.each else total
+
+    def served(self, rounds: int) -> int:
+        return min(self.total, rounds * self.earned // self.whole)
+
+    def round_of(self, token: int) -> int:
+        """The round that serves a token of the queue."""
+        return ((token + 1) * self.whole - 1) // self.earned
+
+    def number(self, token: int) -> int:
+        """The serving in which a token is."""
+        return self.round_of(token) if self.each else token
+
+    def round(self, number: int) -> int:
+        return number if self.each else self.round_of(number)
+
+    def first(self, number: int) -> int:
+        """The first token of a serving; the total from the last one on."""
+        return self.served(number) if self.each else min(self.total, number)
+
+
+def _queues(counts: DataFrame) -> DataFrame:
+    """``source, total, queue``: the sources numbered in order, null last."""
+    totals = counts.groupBy("source").agg(F.sum("n").alias("total"))
+    order = [F.col("source").isNull(), F.col("source")]
+    return stash(running(slices(totals, order, "pack-sources"), order, {"queue": F.lit(1).cast("long")}), "pack-queues")
+
+
+def _blocks(queues: DataFrame, whole: int, window: int) -> DataFrame:
+    """``queue, block, places``: where in the packed stream each serving of a block of a queue begins."""
+
+    def chunks(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            for queue, total in zip(batch.column("queue").to_pylist(), batch.column("total").to_pylist(), strict=True):
+                n = -(-Servings(total, whole, window).count // (BLOCK * SPREAD))
+                for at in range(0, n, 10000):
+                    k = min(10000, n - at)
+                    yield pa.RecordBatch.from_arrays([pa.array([queue] * k, pa.int64()), pa.array([total] * k, pa.int64()), pa.array(range(at, at + k), pa.int64())], ["queue", "total", "chunk"])
+
+    def serve(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            for queue, total, chunk in zip(*(batch.column(c).to_pylist() for c in ("queue", "total", "chunk")), strict=True):
+                own = Servings(total, whole, window)
+                numbers = range(chunk * BLOCK * SPREAD, min(own.count, (chunk + 1) * BLOCK * SPREAD))
+                firsts = [own.first(i) for i in [*numbers, numbers.stop]]
+                yield pa.RecordBatch.from_arrays([pa.array([own.round(i) for i in numbers], pa.int64()), pa.array([queue] * len(numbers), pa.int64()), pa.array(numbers, pa.int64()), pa.array(np.diff(firsts), pa.int64())], ["round", "queue", "number", "n"])
+
+    spread = queues.select("queue", "total").mapInArrow(chunks, "queue long, total long, chunk long").repartition("queue", "chunk")
+    servings = spread.mapInArrow(serve, "round long, queue long, number long, n long")
+    order = [F.col("round"), F.col("queue")]
+    placed = running(slices(servings, order, "pack-servings"), order, {"place": F.col("n")})
+    block = F.floor(F.col("number") / BLOCK).cast("long").alias("block")
+    by = placed.groupBy("queue", block).agg(F.sort_array(F.collect_list(F.struct("number", "place"))).alias("x"))
+    return by.select("queue", "block", F.col("x.place").alias("places"))
+
+
+def pack(docs: DataFrame, path: str | None = None, window: int = WINDOW, end_id: int = END_ID) -> DataFrame:
     """One row for each piece (``PIECES``): a document's ids ``start .. start + length`` stand in sequence ``sequence_id`` from
     ``offset`` on. Targets are the sources' own shares of the tokens, so that all queues end together."""
     path = path or tokenizer_path()
-    sources = [r["source"] for r in docs.select("source").distinct().limit(max_queues + 1).collect()]
-    queues = sorted(sources, key=lambda s: (s is None, s or "")) if len(sources) <= max_queues else None
-    encoded = stash(tokenized(docs, path, queues, end_id), "pack-ids", "zstd")
-    counts = stash(encoded.groupBy("queue", "part").agg(F.sum("tokens").alias("n")), "pack-counts")
-    total = {r["queue"]: r["n"] for r in counts.groupBy("queue").agg(F.sum("n").alias("n")).collect()}  # one row a queue
-    totals = [total.get(q, 0) for q in range(len(queues) if queues is not None else max_queues)]
-    upto = Window.partitionBy("queue").orderBy("part").rowsBetween(Window.unboundedPreceding, -1)
-    base = stash(counts.select("queue", "part", F.coalesce(F.sum("n").over(upto), F.lit(0)).alias("base")), "pack-base")
-    kind = ChunkIds(path).kind.str
+    encoded = stash(tokenized(docs, path, end_id), "pack-ids", "zstd")
+    counts = stash(encoded.groupBy("source", "part").agg(F.sum("tokens").alias("n")), "pack-counts")
+    queues = _queues(counts)
+    whole = queues.agg(F.sum("total")).first()[0] or 1
+    upto = Window.partitionBy("source").orderBy("part").rowsBetween(Window.unboundedPreceding, -1)
+    before = counts.select("source", "part", F.coalesce(F.sum("n").over(upto), F.lit(0)).alias("base"))
+    named = F.col("source").eqNullSafe(F.col("_source"))
+    base = stash(before.withColumnRenamed("source", "_source").join(queues, named).select("_source", F.col("part").alias("_part"), "base", "queue", "total"), "pack-base")
+    kind = ChunkIds(path).kind
+
+    def cut(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        wide = kind.itemsize
+        for batch in batches:
+            out: list[list] = [[] for _ in range(8)]
+            for doc, queue, total, tokens, first, ids in zip(*(batch.column(c).to_pylist() for c in ("doc_id", "queue", "total", "tokens", "first", "ids")), strict=True):
+                own, at = Servings(total, whole, window), first
+                while at < first + tokens:
+                    block = own.number(at) // BLOCK
+                    stop = min(first + tokens, own.first((block + 1) * BLOCK))
+                    for column, value in zip(out, (doc, queue, total, tokens, block, at, at - first, ids[wide * (at - first) : wide * (stop - first)]), strict=True):
+                        column.append(value)
+                    at = stop
+            yield pa.RecordBatch.from_arrays([pa.array(x, pa.int64()) for x in out[:7]] + [pa.array(out[7], pa.binary())], ["doc_id", "queue", "total", "tokens", "block", "first", "start", "ids"])
 
     def place(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        rounds = Rounds(totals, window)
         for batch in batches:
             out: list[list] = [[] for _ in range(8)]
-            for doc, queue, tokens, first, data in zip(*(batch.column(c).to_pylist() for c in ("doc_id", "queue", "tokens", "first", "ids")), strict=True):
+            for doc, queue, total, tokens, block, first, start, data, places in zip(*(batch.column(c).to_pylist() for c in ("doc_id", "queue", "total", "tokens", "block", "first", "start", "ids", "places")), strict=True):
                 ids = np.frombuffer(data, kind).astype("<u4").tobytes()
-                for start, n, spot in rounds.pieces(queue, first, tokens):
-                    crc = zlib.crc32(ids[4 * start : 4 * (start + n)])
-                    for column, value in zip(out, (doc, start, n, crc, tokens, spot // window, spot % window, queue), strict=True):
-                        column.append(value)
-            kinds = [pa.int64()] * 7 + [pa.int32()]
-            yield pa.RecordBatch.from_arrays([pa.array(x, t) for x, t in zip(out, kinds, strict=True)], [x.split()[0] for x in PIECES.split(", ")])
-
-    placed = encoded.join(base, ["queue", "part"]).select("doc_id", "queue", "tokens", (F.col("base") + F.col("before")).alias("first"), "ids")
-    return placed.mapInArrow(place, PIECES)
+                own, at, end = Servings(total, whole, window), first, first + len(data) // kind.itemsize
+                number = own.number(at)
+                low = own.first(number)
+                while at < end:
+                    high = own.first(number + 1)
+                    stop, spot = min(end, high), places[number - block * BLOCK] + at - low
+                    while at < stop:
+                        n = min(stop - at, window - spot % window)
+                        crc = zlib.crc32(ids[4 * (at - first) : 4 * (at - first + n)])
+                        for column, value in zip(out, (doc, start + at - first, n, crc, tokens, spot // window, spot % window, queue), strict=True):
+                            column.append(value)
+                        at, spot = at + n, spot + n
+                    number, low = number + 1, high
+            yield pa.RecordBatch.from_arrays([pa.array(x, pa.int64()) for x in out], [x.split()[0] for x in PIECES.split(", ")])
+
+    rows = encoded.join(base, F.col("source").eqNullSafe(F.col("_source")) & (F.col("part") == F.col("_part")))
+    segments = rows.select("doc_id", "queue", "total", "tokens", (F.col("base") + F.col("before")).alias("first"), "ids").mapInArrow(cut, "doc_id long, queue long, total long, tokens long, block long, first long, start long, ids binary")
+    return segments.join(_blocks(queues, whole, window), ["queue", "block"]).mapInArrow(place, PIECES)
