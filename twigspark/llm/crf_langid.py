@@ -4,8 +4,8 @@ Emissions are sums of weights of a word's features (prefixes, suffixes, characte
 table, and one lexicon flag for each language); transitions are learned. Forward-backward gives the posterior of each word's
 language, so texts that switch languages get word labels; a document's language is the one with the largest mean posterior.
 
-Training happens on the driver, on a bounded sample: at most ``PER_LANGUAGE`` documents of each language, ``SPAN`` characters
-of each, cut to chunks of words; chunks of different languages are chained so that switches are seen. Prediction reads whole
+Training happens on the driver, on a sample of bounded size a language: of every language that occurs at most ``PER_LANGUAGE``
+documents, ``SPAN`` characters of each, cut to chunks of words; chunks of different languages are chained so that switches are seen. Prediction reads whole
 texts: chains of many documents advance together, position by position.
 
 Defined cases: null texts and texts without a letter are ``und`` with score 0; words without letters are skipped; if no row
@@ -21,7 +21,7 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
@@ -37,6 +37,8 @@ UNKNOWN = "und"
 REMEMBERED = 400_000
 #: Positions of a block of a chain.
 STRIDE = 48
+#: Numbers in the transfer matrices that are held at once, about; a single document may need more.
+MATRICES = 1 << 25
 
 
 def fold(doc_id: Column) -> Column:
@@ -189,16 +191,23 @@ def train(samples: list[tuple[str, str]], chains: int = CHAINS, length: int = CH
     if not languages:
         return None
     rng = np.random.default_rng(seed)
-    by = {lang: [c for t, x in samples if x == lang for c in map(core, t.split()) if c] for lang in languages}
+    by: dict[str, list[str]] = {lang: [] for lang in languages}
+    for t, x in samples:
+        by[x] += [c for c in map(core, t.split()) if c]
     languages = [x for x in languages if by[x]]
     if not languages:
         return None
     counts = {x: Counter(by[x]) for x in languages}
     lexicon = {}
+    top: dict[str, tuple[float, str, float]] = {}  # largest share of a word, its language, and the largest of the others
+    for x in languages:
+        for w, c in counts[x].items():
+            first, of, second = top.get(w, (0, x, 0))
+            share = c / len(by[x])
+            top[w] = (share, x, first) if share > first else (first, of, max(second, share))
     for i, x in enumerate(languages):
-        size = sum(counts[x].values())
         for w, c in counts[x].most_common(400):
-            if c >= 3 and c / size > 5 * max((counts[y][w] / sum(counts[y].values()) for y in languages if y != x), default=0):
+            if c >= 3 and c / len(by[x]) > 5 * (top[w][2] if top[w][1] == x else top[w][0]):
                 lexicon[w] = i
     k = len(languages)
     words: dict[str, int] = {}
@@ -229,7 +238,7 @@ def train(samples: list[tuple[str, str]], chains: int = CHAINS, length: int = CH
     np.add.at(gold_moves, (gold[:, :-1].ravel(), gold[:, 1:].ravel()), 1)
     gold_begin = once[gold[:, 0]].sum(axis=0)
     for n in range(1, steps + 1):
-        score = emit[table].sum(axis=1)[at]
+        score = sum(emit[column] for column in table.T)[at]
         score = np.exp(score - score.max(axis=2, keepdims=True))
         step = np.exp(move)
         ahead, back = np.empty_like(score), np.ones_like(score)
@@ -241,12 +250,12 @@ def train(samples: list[tuple[str, str]], chains: int = CHAINS, length: int = CH
             back[:, t] = b / b.sum(axis=1, keepdims=True)
         own = ahead * back
         own /= own.sum(axis=2, keepdims=True)
-        pair = ahead[:, :-1, :, None] * step[None, None] * (score * back)[:, 1:, None, :]
-        pair /= pair.sum(axis=(2, 3), keepdims=True)
+        left, right = ahead[:, :-1].reshape(-1, k), (score * back)[:, 1:].reshape(-1, k)
+        pair = step * ((left / ((left @ step) * right).sum(axis=1, keepdims=True)).T @ right)  # summed over all positions
         hoped = np.stack([np.bincount(at.ravel(), own[:, :, j].ravel(), len(listed)) for j in range(k)], axis=1)
         by_word = gold_words - hoped
         slope = np.stack([np.bincount(table.ravel(), np.repeat(by_word[:, j], size), rows + 1) for j in range(k)], axis=1)
-        slopes = (slope / total - 1e-5 * emit, (gold_moves - pair.sum(axis=(0, 1))) / total - 1e-5 * move, (gold_begin - own[:, 0].sum(axis=0)) / total)
+        slopes = (slope / total - 1e-5 * emit, (gold_moves - pair) / total - 1e-5 * move, (gold_begin - own[:, 0].sum(axis=0)) / total)
         for x, g, m in zip((emit, move, begin), slopes, moments, strict=True):
             m[0] = 0.9 * m[0] + 0.1 * g
             m[1] = 0.99 * m[1] + 0.01 * g * g
@@ -256,23 +265,18 @@ def train(samples: list[tuple[str, str]], chains: int = CHAINS, length: int = CH
 
 
 def training_sample(docs: DataFrame, per_language: int = PER_LANGUAGE, span: int = SPAN) -> list[tuple[str, str]]:
-    """Bounded rows to learn from: of the documents that are not held out, about ``per_language`` of each language with the
-    smallest digests of their ids, a span of each at a place given by the digest."""
+    """Bounded rows to learn from: of the documents that are not held out, about ``per_language`` of each language that occurs,
+    with the smallest digests of their ids, a span of each at a place given by the digest."""
     usable = docs.where((fold(F.col("doc_id")) != 1) & F.col("lang").isNotNull() & F.col("text").isNotNull())
     draw = F.conv(F.substring(F.md5(F.coalesce(F.col("doc_id").cast("string"), F.lit(""))), 1, 8), 16, 10).cast("long")
-    sizes = {r["lang"]: r["n"] for r in usable.groupBy("lang").agg(F.count("*").alias("n")).orderBy(F.desc("n"), "lang").limit(200).collect()}
-    if not sizes:
-        return []
-    shares = F.create_map(*[F.lit(x) for lang, n in sizes.items() for x in (lang, min(1.0, 1.5 * per_language / n))])
-    near = usable.withColumn("_draw", draw).where(F.col("_draw") < shares[F.col("lang")] * float(2**32))
+    share = F.least(F.lit(1.0), F.lit(1.5 * per_language) / F.count("*"))
+    shares = F.broadcast(usable.groupBy("lang").agg(share.alias("_share")))  # a row a language, less than the weights it gets
+    near = usable.withColumn("_draw", draw).join(shares, "lang").where(F.col("_draw") < F.col("_share") * float(2**32))
     start = F.lit(1) + F.pmod(F.col("_draw"), F.greatest(F.lit(1), F.length("text") - span + 1)).cast("int")
-    rows = near.select("lang", "_draw", F.substring(F.col("text"), start, F.lit(span)).alias("t")).orderBy("_draw", "t").limit(2 * per_language * len(sizes)).collect()
-    out, taken = [], Counter()
-    for r in rows:
-        if taken[r["lang"]] < per_language:
-            taken[r["lang"]] += 1
-            out.append((r["t"], r["lang"]))
-    return out
+    drawn = near.select("lang", "_draw", F.substring(F.col("text"), start, F.lit(span)).alias("t"))
+    turn = F.row_number().over(Window.partitionBy("lang").orderBy("_draw", "t"))
+    rows = drawn.withColumn("_turn", turn).where(F.col("_turn") <= per_language).orderBy("_draw", "t").collect()
+    return [(r["t"], r["lang"]) for r in rows]
 
 
 def predict(docs: DataFrame, tagger: Tagger | None) -> DataFrame:
@@ -290,7 +294,10 @@ def predict(docs: DataFrame, tagger: Tagger | None) -> DataFrame:
                 part = batch.slice(at, 1000)
                 chains = [known.chain(t.as_py() or "") for t in part.column("text")]
                 found = [i for i, c in enumerate(chains) if len(c)]
-                sums = model.value.posteriors(np.concatenate([chains[i] for i in found]), np.array([len(chains[i]) for i in found])) if found else []
+                # blocks have a matrix of languages by languages each: with many languages, fewer documents advance together
+                upto = np.cumsum([-(-len(chains[i]) // STRIDE) for i in found]) * len(names) ** 2 // MATRICES
+                groups = [[i for i, g in zip(found, upto, strict=True) if g == own] for own in np.unique(upto)]
+                sums = [x for g in groups for x in model.value.posteriors(np.concatenate([chains[i] for i in g]), np.array([len(chains[i]) for i in g]))]
                 langs, scores = [UNKNOWN] * len(chains), [0.0] * len(chains)
                 for i, s in zip(found, sums, strict=True):
                     best = int(s.argmax())
