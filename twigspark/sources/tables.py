@@ -1,7 +1,7 @@
 """Tables as a graph (O01, O02, O10): facets and edges of the star schema and the text tables, from one declarative list.
 
 A node id is ``natural key * 32 + code of the label``; expressions below are common to Spark SQL and ANSI SQL, so oracles are built from
-the same list.
+the same list. Only the keys of items and turns differ: Spark measures the span of a group (``MEASURED``), the oracles keep 64.
 """
 
 from __future__ import annotations
@@ -75,6 +75,16 @@ DERIVED = {
     "turn": "SELECT *, CAST(conv_id AS BIGINT) * 64 + turn AS turn_key FROM conversations",
     "turn_pair": "SELECT a.conv_id * 64 + a.turn AS turn_key, b.conv_id * 64 + b.turn AS next_key FROM conversations a JOIN conversations b ON a.conv_id = b.conv_id AND b.turn = a.turn + 1",
 }
+# What Spark reads instead for relations whose keys hold a key of a group and a place in it: a group has as many places as the
+# largest one needs, 64 at least (a power of two). ANSI arithmetic raises where such a key is no long any more.
+_SPAN = "(SELECT CAST(pow(2, greatest(6, ceil(log2(coalesce(max({size}), 1))))) AS BIGINT) FROM {source})"
+ITEM_SPAN = _SPAN.format(size="n", source="(SELECT count(*) AS n FROM lineitem GROUP BY l_orderkey)")
+TURN_SPAN = _SPAN.format(size="turn + 1", source="conversations")
+MEASURED = {
+    "item": DERIVED["item"].replace("* 64", f"* {ITEM_SPAN}"),
+    "turn": DERIVED["turn"].replace("* 64", f"* {TURN_SPAN}"),
+    "turn_pair": DERIVED["turn_pair"].replace("a.conv_id * 64", f"CAST(a.conv_id AS BIGINT) * {TURN_SPAN}").replace("b.conv_id * 64", f"CAST(b.conv_id AS BIGINT) * {TURN_SPAN}"),
+}
 SQL_ONLY = {
     "page_link": "SELECT page_id, CAST(dense_rank() OVER (ORDER BY href) - 1 AS BIGINT) AS link_key, href FROM (SELECT DISTINCT page_id, unnest(regexp_extract_all(html, 'href=\"([^\"]*)\"', 1)) AS href FROM pages) d",
     "link": "SELECT DISTINCT link_key, href FROM page_link",
@@ -106,7 +116,7 @@ def relation(spark: SparkSession, folder: str, name: str) -> DataFrame:
     if name not in DERIVED:
         return scan(spark, folder, name)
     base = {"item": "lineitem", "brand": "part", "parttype": "part", "typed_part": "part", "source": "documents"}.get(name, "conversations")
-    return spark.sql(DERIVED[name].replace(f"FROM {base}", "FROM {base}").replace(f"JOIN {base}", "JOIN {base}"), base=scan(spark, folder, base))
+    return spark.sql(MEASURED.get(name, DERIVED[name]).replace(f"FROM {base}", "FROM {base}").replace(f"JOIN {base}", "JOIN {base}"), base=scan(spark, folder, base))
 
 
 def facet(spark: SparkSession, folder: str, label: str) -> DataFrame:
