@@ -1,4 +1,5 @@
-"""Baselines: step-wise traversal on the driver (B01), the same as joins (B02), plain SQL (B03), and the definition itself."""
+"""Baselines: step-wise traversal on the driver (B01), navigation as joins of edge tables (B02), plain SQL (B03), large patterns
+without phases (B04), and the definition itself (B07)."""
 
 from __future__ import annotations
 
@@ -8,7 +9,7 @@ from collections.abc import Iterator
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from twigspark.match.matching import match_growth
+from twigspark.match.matching import match_batched, root_candidates
 from twigspark.match.step import node
 from twigspark.model.graph import PropertyGraph
 from twigspark.model.pattern import TreePattern, topological_edges
@@ -55,8 +56,26 @@ def baseline_traversal(graph: PropertyGraph, pattern: TreePattern) -> DataFrame:
 
 
 def baseline_joins(graph: PropertyGraph, pattern: TreePattern) -> DataFrame:
-    """The same navigation as a chain of joins, without ids."""
-    return match_growth(graph, pattern, layout=None, output="bindings")
+    """The same navigation by relational means: edge tables joined one after the other in the order in which the pattern names them,
+    and what was reached looked up among the nodes that pass, after each step. It knows neither ordinals nor streams nor ids."""
+    if graph.absent(pattern):
+        return root_candidates(graph, pattern).where(F.lit(False)).select(*[F.lit(0).cast("long").alias(node(i)) for i in range(pattern.size)])
+    reached = graph.passing(pattern.nodes[0])
+    if reached is None:
+        reached = graph.all_edges().select(F.col("src").alias("nid")).distinct()
+    reached = reached.withColumnRenamed("nid", node(0))
+    for i in topological_edges(pattern, tie="declared"):
+        edge, test = pattern.edges[i], pattern.nodes[pattern.edges[i].child]
+        table = graph.all_edges() if edge.label == "*" else graph.edges[edge.label]
+        reached = reached.join(table.select(F.col("src").alias(node(edge.parent)), F.col("dst").alias(node(edge.child))), node(edge.parent))
+        if test.needed:
+            reached = reached.join(graph.passing(test).withColumnRenamed("nid", node(edge.child)), node(edge.child))
+    return reached.select(*[node(i) for i in range(pattern.size)])
+
+
+def baseline_without_phases(graph: PropertyGraph, pattern: TreePattern, cap_bits: int, roots: DataFrame | None = None) -> DataFrame:
+    """A large pattern in batches alone (B04): every id of the whole pattern is looked at."""
+    return match_batched(graph, pattern, cap_bits, roots=roots, output="bindings")
 
 
 def baseline_sql(spark: SparkSession, folder: str, sql: str, tables: list[str]) -> DataFrame:

@@ -2,7 +2,8 @@
 and prefix growth (M29); all return the same ids and bindings.
 
 Results carry ``n0 .. nk`` (images by pattern node) and ``id`` (or ``phase_ids``); ``output`` cuts them to ``ids``, ``bindings`` or
-``distinct_bindings`` (M20). An absent edge or node label gives an empty result; a pattern of one node gives its roots with id 0.
+``distinct_bindings`` (M20). An absent edge or node label gives an empty result; a pattern of one node gives its roots with id 0; a data
+test that fits no column raises before any job.
 """
 
 from __future__ import annotations
@@ -15,15 +16,20 @@ from pyspark.sql import functions as F
 
 from twigspark.address.layout import LAYOUTS, IdLayout, width
 from twigspark.match.planner import batches_needed, plan_phases
-from twigspark.match.step import distinct_from, growth_step, list_step, lookup_step, node
+from twigspark.match.step import beside_candidates, distinct_from, growth_step, list_step, lookup_step, node
 from twigspark.model.graph import PropertyGraph
 from twigspark.model.pattern import TreePattern, topological_edges
 from twigspark.plans.keep import keep
+from twigspark.store.streams import build_label_streams
 
 #: Candidates that one enumeration may generate; beyond it, phases or growth are the way.
 MAX_CANDIDATES = 1 << 28
-#: Candidates of one task.
-PER_TASK = 1 << 20
+#: Candidates of one task, and of one row before it is spread.
+PER_TASK, PER_ROW = 1 << 20, 1 << 12
+#: Tasks of one enumeration at most.
+MAX_TASKS = 4096
+#: Partial bindings that the loop over single bindings agrees to launch.
+MAX_LAUNCHES = 64
 
 
 def root_candidates(graph: PropertyGraph, pattern: TreePattern, restrict: DataFrame | None = None) -> DataFrame:
@@ -51,25 +57,38 @@ def form(found: DataFrame, pattern: TreePattern, output: str, ident: str = "id")
     return found.distinct() if output == "distinct_bindings" else found
 
 
-def candidates(roots: DataFrame, first: int, last: int) -> DataFrame:
-    """Every root with every id of a range: generated inside tasks; the only cross join, and against a range."""
-    tasks = max(1, min(4096, (last - first) // PER_TASK))
-    ids = roots.sparkSession.range(first, last, 1, tasks)
-    return roots.crossJoin(ids)
+def guard(rows: int, ids: int, limit: int = MAX_CANDIDATES) -> int:
+    """The number of candidates; raises beyond the limit."""
+    if rows * ids > limit:
+        raise ValueError(f"{rows} rows x {ids} ids are more than {limit} candidates: use phases or growth")
+    return rows * ids
 
 
-def match_base(graph: PropertyGraph, pattern: TreePattern, roots: DataFrame | None = None, layout: str = "low", output: str = "all", access: str = "lookup", distinct_nodes: bool = False, first: int = 0, last: int | None = None, roots_count: int | None = None) -> DataFrame:
-    """Full enumeration: one row for each root and id, killed at the first edge or test that fails."""
-    if graph.absent(pattern):
-        return form(_nothing(graph, pattern), pattern, output)
-    roots = root_candidates(graph, pattern) if roots is None else roots
-    plan = graph.layout(pattern, layout)
-    if plan.bits > 62:
-        raise ValueError(f"{plan.bits} bits do not fit into one id: use phases or growth")
-    last = plan.ids if last is None else min(last, plan.ids)
-    if (roots_count or 1) * max(0, last - first) > MAX_CANDIDATES:
-        raise ValueError(f"{roots_count or 1} roots x {last - first} ids are too many candidates: use phases or growth")
-    df = candidates(roots, first, last)
+def candidates(rows: DataFrame, first: int, last: int, count: int | None = None) -> DataFrame:
+    """Every row with every id of a range, made inside tasks. With ``count`` rows known, pieces of the range are dealt to as many
+    tasks as their candidates need, however few partitions the rows have."""
+    if last <= first:
+        return rows.withColumn("id", F.lit(0).cast("long")).where(F.lit(False))
+    pieces = F.sequence(F.lit(first).cast("long"), F.lit(last - 1).cast("long"), F.lit(PER_ROW).cast("long"))
+    begun = rows.withColumn("_from", F.explode(pieces))
+    if count is not None and (tasks := min(MAX_TASKS, count * (last - first) // PER_TASK)) > 1:
+        begun = begun.repartition(tasks)
+    upto = F.least(F.col("_from") + (PER_ROW - 1), F.lit(last - 1).cast("long"))
+    return begun.withColumn("id", F.explode(F.sequence(F.col("_from"), upto))).drop("_from")
+
+
+def batched_candidates(rows: DataFrame, plan: IdLayout, cap_bits: int) -> DataFrame:
+    """Every row with every id, in batches: the batch number is put in front of the ``cap_bits`` bits that a batch counts, and each
+    batch is a task (tasks take several in turn beyond ``MAX_TASKS``)."""
+    numbers = batches_needed(plan.bits, cap_bits)
+    dealt = rows.withColumn("_batch", F.explode(F.sequence(F.lit(0).cast("long"), F.lit(numbers - 1).cast("long"))))
+    tasks = min(numbers, MAX_TASKS)
+    dealt = dealt.repartitionById(tasks, (F.col("_batch") % tasks).cast("int"))
+    whole = candidates(dealt, 0, min(plan.ids, 1 << cap_bits)).withColumn("id", F.shiftleft(F.col("_batch"), cap_bits).bitwiseOR(F.col("id")))
+    return whole.where(F.col("id") < plan.ids).drop("_batch")
+
+
+def _checked(df: DataFrame, graph: PropertyGraph, pattern: TreePattern, plan: IdLayout, access: str = "lookup", distinct_nodes: bool = False) -> DataFrame:
     step = list_step if access == "lists" else lookup_step
     bound = [0]
     for k, i in enumerate(topological_edges(pattern)):
@@ -78,7 +97,26 @@ def match_base(graph: PropertyGraph, pattern: TreePattern, roots: DataFrame | No
         if distinct_nodes:
             df = distinct_from(df, edge.child, bound)
         bound.append(edge.child)
-    return form(df, pattern, output)
+    return df
+
+
+def _one_id(plan: IdLayout) -> IdLayout:
+    if plan.bits > 62:
+        raise ValueError(f"{plan.bits} bits do not fit into one id: use phases, or ask growth for bindings")
+    return plan
+
+
+def match_base(graph: PropertyGraph, pattern: TreePattern, roots: DataFrame | None = None, layout: str = "low", output: str = "all", access: str = "lookup", distinct_nodes: bool = False, first: int = 0, last: int | None = None, roots_count: int | None = None) -> DataFrame:
+    """Full enumeration: one row for each root and id, killed at the first edge or test that fails. Roots are counted unless their
+    number is given, and too many candidates raise."""
+    if graph.absent(pattern):
+        return form(_nothing(graph, pattern), pattern, output)
+    roots = root_candidates(graph, pattern) if roots is None else roots
+    plan = _one_id(graph.layout(pattern, layout))
+    last = plan.ids if last is None else min(last, plan.ids)
+    count = roots.count() if roots_count is None else roots_count
+    guard(count, max(0, last - first))
+    return form(_checked(candidates(roots, first, last, count), graph, pattern, plan, access, distinct_nodes), pattern, output)
 
 
 def match_batched(graph: PropertyGraph, pattern: TreePattern, cap_bits: int, roots: DataFrame | None = None, layout: str = "low", output: str = "all", mode: str = "fused", on_batch: Callable[[int, DataFrame], bool] | None = None, skip_dead: bool = False) -> DataFrame:
@@ -87,16 +125,19 @@ def match_batched(graph: PropertyGraph, pattern: TreePattern, cap_bits: int, roo
     leaves out batches in which it has no match."""
     if graph.absent(pattern):
         return form(_nothing(graph, pattern), pattern, output)
-    plan = graph.layout(pattern, layout)
+    plan = _one_id(graph.layout(pattern, layout))
+    roots = root_candidates(graph, pattern) if roots is None else roots
+    count = roots.count()
     if mode == "fused":
-        return match_base(graph, pattern, roots, layout, output)
+        guard(count, plan.ids)
+        return form(_checked(batched_candidates(roots, plan, cap_bits), graph, pattern, plan), pattern, output)
     span = 1 << cap_bits
     numbers = range(batches_needed(plan.bits, cap_bits))
     if skip_dead and layout == "high":
         numbers = live_batches(graph, pattern, plan, span, roots)
     parts = []
     for b in numbers:
-        part = match_base(graph, pattern, roots, layout, output, first=b * span, last=(b + 1) * span)
+        part = match_base(graph, pattern, roots, layout, output, first=b * span, last=(b + 1) * span, roots_count=count)
         parts.append(part)
         if on_batch is not None and on_batch(b, part):
             break
@@ -121,9 +162,7 @@ def match_growth(graph: PropertyGraph, pattern: TreePattern, roots: DataFrame |
     """Prefix growth: follow existing edges only and compute the id. One lazy plan; the way for large data."""
     if graph.absent(pattern):
         return form(_nothing(graph, pattern), pattern, output)
-    plan = graph.layout(pattern, layout) if layout and output in ("ids", "all") else None
-    if plan is not None and plan.bits > 62:
-        raise ValueError(f"{plan.bits} bits do not fit into one id: ask for bindings or use phases")
+    plan = _one_id(graph.layout(pattern, layout)) if layout and output in ("ids", "all") else None
     df = (root_candidates(graph, pattern) if roots is None else roots).withColumn("id", F.lit(0).cast("long"))
     bound = [0]
     for k, i in enumerate(topological_edges(pattern)):
@@ -135,39 +174,47 @@ def match_growth(graph: PropertyGraph, pattern: TreePattern, roots: DataFrame |
     return form(df, pattern, output)
 
 
-def match_phased(graph: PropertyGraph, pattern: TreePattern, cap_bits: int, max_phases: int | None = None, roots: DataFrame | None = None, output: str = "all", adaptive: bool = False, loop: str = "set", store: bool = True) -> DataFrame:
+def match_phased(graph: PropertyGraph, pattern: TreePattern, cap_bits: int, max_phases: int | None = None, roots: DataFrame | None = None, output: str = "all", adaptive: bool = False, loop: str = "set", store: bool = True, phases: list[list[int]] | None = None, limit: int = MAX_LAUNCHES, on_phase: Callable[[int, int], None] | None = None) -> DataFrame:
     """Two or more phases: match the upper part of the tree, store the partial bindings, continue each with the ids of the next part.
-    One set-oriented job a phase; ``loop="per_binding"`` runs one plan for each partial binding instead (an ablation for small
-    inputs). ``adaptive`` enumerates, for each row, as many choices as its source has edges instead of a fixed range (M27)."""
+    One set-oriented job a phase. ``loop="per_binding"`` launches one enumeration for each partial binding instead: an ablation
+    that raises beyond ``limit`` launches. ``adaptive`` enumerates, for each row, as many choices as its source has edges instead of a
+    fixed range (M27). ``phases`` (positions of the ordered edges) replaces the plan for ``cap_bits``; ``on_phase`` hears, before
+    each phase, its number and how many partial bindings it starts from."""
     if graph.absent(pattern):
         return form(_nothing(graph, pattern, "phase_ids array<long>"), pattern, output, "phase_ids")
     order = topological_edges(pattern)
-    bounds = [graph.bound(pattern.edges[i].label) for i in order]
-    phases = plan_phases(pattern, [width(b) for b in bounds], cap_bits)
+    bounds = graph.edge_bounds(pattern)
+    phases = plan_phases(pattern, [width(b) for b in bounds], cap_bits) if phases is None else phases
     if max_phases is not None and len(phases) > max_phases:
         raise ValueError(f"{len(phases)} phases are needed at {cap_bits} bits")
     df = (root_candidates(graph, pattern) if roots is None else roots).withColumn("phase_ids", F.array().cast("array<bigint>"))
     for p, spots in enumerate(phases):
         plan = LAYOUTS["low"]([bounds[k] for k in spots])
         edges = [pattern.edges[order[k]] for k in spots]
+        count = None if adaptive else df.count()
+        if on_phase is not None:
+            on_phase(p, df.count() if count is None else count)
         if loop == "per_binding" and p:
-            rows = df.collect()
-            parts = [_continue(df.sparkSession.createDataFrame([r], df.schema), graph, pattern, edges, plan) for r in rows]
-            df = reduce(DataFrame.unionByName, parts) if parts else _continue(df, graph, pattern, edges, plan)
+            if count > limit:
+                raise ValueError(f"{count} partial bindings are more than {limit} launches: continue them as a set")
+            rows = df.collect()  # at most ``limit``
+            parts = [_continue(df.sparkSession.createDataFrame([r], df.schema), graph, pattern, edges, plan, 1) for r in rows]
+            df = reduce(DataFrame.unionByName, parts) if parts else _continue(df, graph, pattern, edges, plan, 0)
         elif adaptive:
             df = df.withColumn("id", F.lit(0).cast("long"))
             for k, edge in enumerate(edges):
                 df = adaptive_step(df, graph, pattern, edge, plan, k)
             df = df.withColumn("phase_ids", F.concat("phase_ids", F.array("id"))).drop("id")
         else:
-            df = _continue(df, graph, pattern, edges, plan)
+            df = _continue(df, graph, pattern, edges, plan, count)
         if store and p + 1 < len(phases):
             df = keep(df, "phase")
     return form(df, pattern, output, "phase_ids")
 
 
-def _continue(df: DataFrame, graph: PropertyGraph, pattern: TreePattern, edges: list, plan: IdLayout) -> DataFrame:
-    df = candidates(df, 0, plan.ids)
+def _continue(df: DataFrame, graph: PropertyGraph, pattern: TreePattern, edges: list, plan: IdLayout, count: int) -> DataFrame:
+    guard(count, plan.ids)
+    df = candidates(df, 0, plan.ids, count)
     for k, edge in enumerate(edges):
         df = lookup_step(df, graph, pattern, edge, plan, k)
     return df.withColumn("phase_ids", F.concat("phase_ids", F.array("id"))).drop("id")
@@ -178,7 +225,7 @@ def adaptive_step(df: DataFrame, graph: PropertyGraph, pattern: TreePattern, edg
     degree = graph.stream(edge.label).groupBy(F.col("src").alias("_src")).agg(F.count("*").cast("int").alias("_degree"))
     wide = df.join(degree, F.col(node(edge.parent)) == F.col("_src")).drop("_src").withColumn("_choice", F.explode(F.sequence(F.lit(0), F.col("_degree") - 1)))
     stream = graph.tested_stream(edge.label, pattern.nodes[edge.child]).select(F.col("src").alias("_src"), F.col("ordinal").alias("_ordinal"), F.col("dst").alias(node(edge.child)))
-    met = wide.join(stream, (F.col(node(edge.parent)) == F.col("_src")) & (F.col("_choice") == F.col("_ordinal")))
+    met = wide.join(beside_candidates(graph, edge.label, stream), (F.col(node(edge.parent)) == F.col("_src")) & (F.col("_choice") == F.col("_ordinal")))
     return met.withColumn("id", F.col("id") + plan.put(F.col("_ordinal"), k)).drop("_src", "_ordinal", "_choice", "_degree")
 
 
@@ -195,8 +242,6 @@ def tightened(graph: PropertyGraph, pattern: TreePattern) -> PropertyGraph:
     """The graph with streams cut to targets that pass the pattern's tests and renumbered (M31): fewer bits; ids refer to these
     streams. A label used by several edges keeps targets that any of them accepts."""
     out = PropertyGraph(graph.facets, graph.edges, graph.order_by)
-    from twigspark.store.streams import build_label_streams
-
     for label in pattern.labels:
         parts = [graph.tested_stream(label, pattern.nodes[e.child]).select("src", "dst") for e in pattern.edges if e.label == label]
         whole = reduce(DataFrame.unionByName, parts)

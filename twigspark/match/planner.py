@@ -5,7 +5,7 @@ from __future__ import annotations
 import math
 from dataclasses import dataclass
 
-from twigspark.model.pattern import TreePattern, topological_edges
+from twigspark.model.pattern import PatternEdge, TreePattern, topological_edges
 
 
 def plan_phases(pattern: TreePattern, widths: list[int], cap_bits: int) -> list[list[int]]:
@@ -30,6 +30,27 @@ def split_prefix(pattern: TreePattern, widths: list[int], cap_bits: int) -> tupl
     return first, [i for i in order if i not in first]
 
 
+def part_of(pattern: TreePattern, root: int, edges: list[int]) -> tuple[list[int], TreePattern]:
+    """The tree of some of a pattern's edges below a node, and the pattern node behind each of its nodes."""
+    numbers = [root]
+    for i in topological_edges(pattern):
+        if i in edges and pattern.edges[i].parent in numbers:
+            numbers.append(pattern.edges[i].child)
+    kept = [pattern.edges[i] for i in topological_edges(pattern) if i in edges and pattern.edges[i].child in numbers]
+    return numbers, TreePattern(tuple(pattern.nodes[n] for n in numbers), tuple(PatternEdge(numbers.index(e.parent), numbers.index(e.child), e.label) for e in kept))
+
+
+def prefix_tree(pattern: TreePattern, widths: list[int], cap_bits: int) -> tuple[list[int], TreePattern]:
+    """The pattern cut to the edges of its first phase."""
+    return part_of(pattern, 0, split_prefix(pattern, widths, cap_bits)[0])
+
+
+def remainder_forest(pattern: TreePattern, prefix: list[int]) -> list[tuple[list[int], TreePattern]]:
+    """What the prefix leaves: one tree for each node from which removed edges hang, rooted there."""
+    rest = [i for i in range(len(pattern.edges)) if i not in prefix]
+    return [part_of(pattern, n, rest) for n in boundary_nodes(pattern, prefix)]
+
+
 def boundary_nodes(pattern: TreePattern, prefix: list[int]) -> list[int]:
     """Nodes bound by the prefix from which removed subtrees hang."""
     bound = {0} | {pattern.edges[i].child for i in prefix}

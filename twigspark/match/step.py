@@ -15,6 +15,17 @@ def node(i: int) -> str:
     return f"n{i}"
 
 
+#: Bytes of a stream, at 20 an edge, up to which it goes to every task instead of being dealt with the candidates.
+BROADCAST_BYTES = 64 << 20
+
+
+def beside_candidates(graph: PropertyGraph, label: str, stream: DataFrame) -> DataFrame:
+    """A stream to be joined with generated candidates, whose number no estimate knows: broadcast where its counted edges are few,
+    sorted and merged beyond, so that candidates are never the side that is held in memory."""
+    count = graph.edge_count(label)
+    return F.broadcast(stream) if count is not None and 20 * count <= BROADCAST_BYTES else stream.hint("merge")
+
+
 def distinct_from(df: DataFrame, child: int, bound: list[int]) -> DataFrame:
     """Injective matching (M25): the new image differs from all before."""
     for other in bound:
@@ -27,7 +38,7 @@ def lookup_step(df: DataFrame, graph: PropertyGraph, pattern: TreePattern, edge:
     At most one partner a row."""
     stream = graph.tested_stream(edge.label, pattern.nodes[edge.child]).select(F.col("src").alias("_src"), F.col("ordinal").cast("long").alias("_ordinal"), F.col("dst").alias(node(edge.child)))
     chosen = df.withColumn("_choice", layout.choice(F.col("id"), k).cast("long"))
-    return chosen.join(stream, (F.col(node(edge.parent)) == F.col("_src")) & (F.col("_choice") == F.col("_ordinal"))).drop("_choice", "_src", "_ordinal")
+    return chosen.join(beside_candidates(graph, edge.label, stream), (F.col(node(edge.parent)) == F.col("_src")) & (F.col("_choice") == F.col("_ordinal"))).drop("_choice", "_src", "_ordinal")
 
 
 def list_step(df: DataFrame, graph: PropertyGraph, pattern: TreePattern, edge: PatternEdge, layout: IdLayout, k: int, chunk: int = CHUNK) -> DataFrame:
@@ -35,7 +46,7 @@ def list_step(df: DataFrame, graph: PropertyGraph, pattern: TreePattern, edge: P
     lists = to_chunked_lists(graph.stream(edge.label).withColumn("elabel", F.lit(edge.label)), chunk).select(F.col("src").alias("_src"), F.col("chunk").alias("_chunk"), "dsts")
     chosen = df.withColumn("_choice", layout.choice(F.col("id"), k).cast("int"))
     piece = F.floor(F.col("_choice") / chunk).cast("int")
-    met = chosen.join(lists, (F.col(node(edge.parent)) == F.col("_src")) & (piece == F.col("_chunk")))
+    met = chosen.join(beside_candidates(graph, edge.label, lists), (F.col(node(edge.parent)) == F.col("_src")) & (piece == F.col("_chunk")))
     out = met.withColumn(node(edge.child), F.get("dsts", F.col("_choice") % chunk)).where(F.col(node(edge.child)).isNotNull()).drop("_choice", "_src", "_chunk", "dsts")
     ok = graph.passing(pattern.nodes[edge.child])
     return out if ok is None else out.join(ok.withColumnRenamed("nid", node(edge.child)), node(edge.child), "left_semi")

@@ -6,23 +6,19 @@ from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from twigspark.address.layout import LAYOUTS
-from twigspark.functions import surface
+from twigspark.functions import surface, to_sql
 from twigspark.match import exists, matching
+from twigspark.model.parse import parse_path
 from twigspark.ops import relational as ops
 from twigspark.plans import oracle
-from twigspark.plans.keep import shared_folder
+from twigspark.plans.keep import fresh_path as _fresh
 from twigspark.plans.workloads import PATTERNS, TEXTS
 from twigspark.sources import formats
 from twigspark.sources.tables import EDGES, alphabet, from_tables, page_links, scan, sql_edges
 from twigspark.store import streams as store
 
 P4 = PATTERNS["p4"]
-
-
-def _fresh(spark: SparkSession, name: str) -> str:
-    import uuid
-
-    return f"{shared_folder(spark)}/{name}-{uuid.uuid4().hex}"
+PATH = "Order?{o_orderstatus = 'F'}[placed_by::Customer][has_item::Item?{l_returnflag = 'R'}/of_part::Part?{p_type LIKE '%PROMO%'}]/has_item::Item?{l_returnflag = 'A'}/from_supplier::Supplier"
 
 
 def _ids(s, d):
@@ -52,7 +48,29 @@ def _store(s: SparkSession, d: str) -> DataFrame:
     path = _fresh(s, "store")
     store.write_label_streams(store.build_label_streams(_edges(s, d, "placed", "of_part")), path)
     store.append_label(s, path, store.build_label_streams(_edges(s, d, "in_nation")))
-    return store.read_label_streams(s, path, ["placed", "in_nation"])[0]
+    compact = _fresh(s, "store")
+    store.compact_store(s, path, compact)
+    return store.read_label_streams(s, compact, ["placed", "in_nation"])[0]
+
+
+def _malformed(s: SparkSession, d: str) -> DataFrame:
+    """Lines of an edge file that are no edges, apart from those that are."""
+    path = _fresh(s, "lines")
+    good = _edges(s, d, "in_region").select(F.concat_ws(",", "elabel", "src", "dst").alias("value"))
+    good.unionByName(s.createDataFrame([("in_region,x1,2",), ("in_region,7,y",)], "value string")).write.text(path)
+    edges, bad = formats.read_edges(s, path, "csv")
+    return edges.select(F.lit("edge").alias("kind"), "src", "dst", F.lit(None).cast("string").alias("line")).unionByName(bad.select(F.lit("malformed").alias("kind"), "src", "dst", F.col("_bad").alias("line")))
+
+
+def _colocated(s: SparkSession, d: str) -> DataFrame:
+    """Customers with the items of their orders: two edge tables in buckets of the order meet without an exchange."""
+    import uuid
+
+    tag, g = uuid.uuid4().hex[:8], from_tables(s, d)
+    a = store.write_bucketed(g.edges["placed"], f"placed_{tag}", "dst", 8)
+    b = store.write_bucketed(g.edges["has_item"], f"has_item_{tag}", "src", 8)
+    b = b.select(F.col("src").alias("order"), F.col("dst").alias("item"))
+    return a.join(b.hint("merge"), F.col("dst") == F.col("order")).select(F.col("src").alias("customer"), "order", "item")
 
 
 def _bits(s: SparkSession, d: str) -> DataFrame:
@@ -71,6 +89,8 @@ def queries():
     for fmt in ("csv", "json", "orc"):
         q[f"edges_{fmt}"] = _file_edges(fmt)
     q["stream_store"] = _store
+    q["malformed_lines"] = _malformed
+    q["colocated_join"] = _colocated
     q["page_links"] = lambda s, d: page_links(scan(s, d, "pages", ["page_id", "html"]))
     q["label_alphabet"] = lambda s, d: alphabet(_edges(s, d, *sorted(x for x in EDGES if x not in ("links",))))
     # projections, filters, predicates
@@ -118,6 +138,7 @@ def queries():
     q["roots_intersect"] = lambda s, d: (lambda a, b: a.intersect(b))(*both(s, d))
     q["roots_except"] = lambda s, d: (lambda a, b: a.subtract(b))(*both(s, d))
     q["roots_union"] = lambda s, d: (lambda a, b: a.unionByName(b).distinct())(*both(s, d))
+    q["answers_intersect_all"] = lambda s, d: matching.match_growth(from_tables(s, d), PATTERNS["pair"], output="bindings").select("n0").intersectAll(matching.match_growth(from_tables(s, d), PATTERNS["t6b"], output="bindings").select("n0"))
     q["strategies_differ"] = lambda s, d: matching.match_base(from_tables(s, d), P4, output="ids").exceptAll(_ids(s, d))
     # scalar functions
     q["id_digits"] = _bits
@@ -136,6 +157,9 @@ def queries():
     q["pattern_rows"] = _pattern_rows
     q["sql_match"] = lambda s, d: _sql_match(s, d)
     q["sql_pipe"] = _sql_pipe
+    for x in ("p4", "t6b"):
+        q[f"sql_of_{x}"] = lambda s, d, x=x: to_sql.match_sql(s, from_tables(s, d), PATTERNS[x])
+    q["path_front_end"] = lambda s, d: matching.match_growth(from_tables(s, d), parse_path(PATH), output="bindings")
     return q
 
 
@@ -175,6 +199,8 @@ def oracle_sql() -> dict[str, str]:
     for fmt in ("csv", "json", "orc"):
         o[f"edges_{fmt}"] = e("placed")
     o["stream_store"] = f"SELECT elabel, src, CAST(row_number() OVER (PARTITION BY elabel, src ORDER BY dst) - 1 AS INTEGER) AS ordinal, dst FROM ({e('placed', 'in_nation')}) u"
+    o["malformed_lines"] = f"SELECT 'edge' AS kind, src, dst, NULL::VARCHAR AS line FROM ({sql_edges('in_region')}) d UNION ALL SELECT 'malformed', s, d, l FROM (VALUES (NULL::BIGINT, 2::BIGINT, 'in_region,x1,2'), (7, NULL, 'in_region,7,y')) v(s, d, l)"
+    o["colocated_join"] = f"{rel('item')} SELECT a.src AS customer, a.dst AS order, b.dst AS item FROM ({sql_edges('placed')}) a JOIN ({sql_edges('has_item')}) b ON b.src = a.dst".replace("AS order", 'AS "order"')
     o["page_links"] = "SELECT DISTINCT page_id, unnest(regexp_extract_all(html, 'href=\"([^\"]*)\"', 1)) AS href FROM pages"
     o["label_alphabet"] = " UNION ALL ".join(f"SELECT '{x}' AS elabel" for x in sorted(EDGES) if x != "links")
     o["project_bindings"] = w(P4, "SELECT n0, n3 FROM m")
@@ -212,6 +238,7 @@ def oracle_sql() -> dict[str, str]:
     t6 = b(PATTERNS["t6a"])
     for name, op in (("intersect", "INTERSECT"), ("except", "EXCEPT"), ("union", "UNION")):
         o[f"roots_{name}"] = f"SELECT n0 AS root FROM ({b(P4)}) a {op} SELECT n0 FROM ({t6}) c"
+    o["answers_intersect_all"] = f"SELECT n0 FROM ({b(PATTERNS['pair'])}) a INTERSECT ALL SELECT n0 FROM ({b(PATTERNS['t6b'])}) c"
     o["strategies_differ"] = w(P4, "SELECT n0 AS root, id FROM m WHERE false", "low")
     o["id_digits"] = w(P4, "SELECT n0 AS root, id, id & 31 AS first, (id >> 5) & 15 AS second, lpad(bin(id), 9, '0') AS bits FROM m", "low")
     o["bit_functions"] = w(P4, "SELECT n0 AS root, id, CAST(bit_count(id) AS INTEGER) AS ones, CAST(id & 1 AS INTEGER) AS lowest, xor(id, 511) AS flipped FROM m", "low")
@@ -228,6 +255,9 @@ def oracle_sql() -> dict[str, str]:
     o["pattern_rows"] = "SELECT CAST(i AS INTEGER) AS edge_idx, CAST(i AS INTEGER) AS parent, CAST(i + 1 AS INTEGER) AS child, l AS elabel, CAST(i + 1 AS INTEGER) AS depth FROM (VALUES (0, 'placed'), (1, 'has_item'), (2, 'of_part')) x(i, l)"
     o["sql_match"] = w(P4, "SELECT n3 AS part, count(*) AS n FROM m GROUP BY 1")
     o["sql_pipe"] = "SELECT c_custkey, count(*) AS n FROM customer JOIN orders ON o_custkey = c_custkey WHERE c_mktsegment = 'BUILDING' AND o_orderstatus = 'F' GROUP BY 1"
+    for x in ("p4", "t6b"):
+        o[f"sql_of_{x}"] = b(PATTERNS[x])
+    o["path_front_end"] = b(PATTERNS["t6b"])
     return o
 
 

@@ -1,24 +1,46 @@
-"""Materialised intermediate results: written to the folder that ``spark.checkpoint.dir`` names, so that a lost executor loses nothing."""
+"""Materialised intermediate results: written to the folder that ``spark.checkpoint.dir`` names, so that a lost executor loses nothing.
+Only a local session (one machine) may leave it unset; what was written goes when the session's program ends."""
 
 from __future__ import annotations
 
+import atexit
 import tempfile
 import uuid
 
 from pyspark.sql import DataFrame, SparkSession
 
+_written: list[tuple[SparkSession, str]] = []
+
 
 def shared_folder(spark: SparkSession) -> str:
     context = spark.sparkContext
     named = context.getConf().get("spark.checkpoint.dir", None) or context.getCheckpointDir()
     if not named:
+        if not context.master.startswith("local["):
+            raise ValueError("set spark.checkpoint.dir to a folder that driver and executors share")
         named = tempfile.mkdtemp(prefix="twigspark-")
         context.setCheckpointDir(named)
     return named.rstrip("/")
 
 
+def fresh_path(spark: SparkSession, name: str) -> str:
+    path = f"{shared_folder(spark)}/{name}-{uuid.uuid4().hex}"
+    _written.append((spark, path))
+    return path
+
+
+@atexit.register
+def _sweep() -> None:
+    for spark, path in _written:
+        try:
+            place = spark.sparkContext._jvm.org.apache.hadoop.fs.Path(path)
+            place.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(place, True)
+        except Exception:  # the session is gone; what is left is the cluster's to clean
+            return
+
+
 def keep(df: DataFrame, name: str) -> DataFrame:
     """Write and read back: cuts the lineage between phases."""
-    path = f"{shared_folder(df.sparkSession)}/{name}-{uuid.uuid4().hex}"
+    path = fresh_path(df.sparkSession, name)
     df.write.parquet(path)
     return df.sparkSession.read.schema(df.schema).parquet(path)

@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from twigspark.model.pattern import TreePattern, topological_edges
+from twigspark.model.pattern import NodeTest, PatternEdge, TreePattern, topological_edges
 from twigspark.sources.tables import EDGES, FACETS, sql_edges, sql_facet, sql_relations
 
 
@@ -11,15 +11,18 @@ def _relations(pattern: TreePattern) -> list[str]:
     return [EDGES[x][0] for x in labels if x in EDGES] + [FACETS[x][1] for t in pattern.nodes for x in t.needed]
 
 
-def common(pattern: TreePattern) -> list[str]:
-    """Derived relations, a stream ``o_<label>`` and a radix source ``b_<label>`` for each edge label."""
+def common(pattern: TreePattern, tight: bool = False) -> list[str]:
+    """Derived relations, a stream ``o_<label>`` and a radix source ``b_<label>`` for each edge label; ``tight`` numbers only edges
+    whose target passes the test of the label's (only) edge."""
     ctes = sql_relations(list(dict.fromkeys(_relations(pattern))))
     for label in pattern.labels:
         if label == "*":
             union = " UNION ALL ".join(f"SELECT '{x}' AS elabel, src, dst FROM ({sql_edges(x)}) d" for x in sorted(EDGES))
             ctes.append(f"o_any AS (SELECT src, row_number() OVER (PARTITION BY src ORDER BY elabel, dst) - 1 AS ordinal, dst FROM ({union}) u)")
         else:
-            ctes.append(f"o_{label} AS (SELECT src, row_number() OVER (PARTITION BY src ORDER BY dst) - 1 AS ordinal, dst FROM ({sql_edges(label)}) d)")
+            test = next(pattern.nodes[e.child] for e in pattern.edges if e.label == label)
+            only = f" WHERE dst IN (SELECT nid FROM ({sql_facet(test.needed[0], test.predicate)}) f)" if tight and test.needed else ""
+            ctes.append(f"o_{label} AS (SELECT src, row_number() OVER (PARTITION BY src ORDER BY dst) - 1 AS ordinal, dst FROM ({sql_edges(label)}) d{only})")
         name = "any" if label == "*" else label
         ctes.append(f"b_{name} AS (SELECT max(ordinal) + 1 AS bound FROM o_{name})")
     return ctes
@@ -62,10 +65,12 @@ def id_expression(pattern: TreePattern, kind: str = "low") -> str:
     return f"CAST({' + '.join(terms) or '0'} AS BIGINT)"
 
 
-def bindings(pattern: TreePattern, ids: str | None = None, bound: bool = True, where: str = "") -> str:
+def bindings(pattern: TreePattern, ids: str | None = None, bound: bool = True, where: str = "", tight: bool = False) -> str:
     names = [f"x{i}.nid AS n{i}" for i in range(pattern.size)] if bound else ["x0.nid AS root"]
     columns = names + ([f"{id_expression(pattern, ids)} AS id"] if ids else [])
-    return f"WITH {', '.join(common(pattern))} SELECT {', '.join(columns)} FROM {joined(pattern)}" + (f" WHERE {where}" if where else "")
+    ctes = common(pattern, tight)
+    head = f"WITH {', '.join(ctes)} " if ctes else ""
+    return f"{head}SELECT {', '.join(columns)} FROM {joined(pattern)}" + (f" WHERE {where}" if where else "")
 
 
 def wrapped(pattern: TreePattern, outer: str, ids: str | None = None, where: str = "") -> str:
@@ -75,19 +80,56 @@ def wrapped(pattern: TreePattern, outer: str, ids: str | None = None, where: str
     return f"{head}, m AS (SELECT x0{select}) {outer}"
 
 
-def trace(pattern: TreePattern, ids: int) -> str:
-    """Stop reasons of every candidate (low-first layout), counted."""
+def trace(pattern: TreePattern, ids: str, kind: str = "low", outer: str = "") -> str:
+    """Stop reasons of every candidate, counted; or ``outer``, a query over ``s`` (``root, id, step, status``)."""
     order = topological_edges(pattern)
     tests = {i: sql_facet(t.needed[0], t.predicate) for i, t in enumerate(pattern.nodes) if t.needed}
-    text = f"({tests[0]}) x0 CROSS JOIN range({ids}) r(id)"
-    case, scale = [], "1"
+    text = f"({tests[0]}) x0 CROSS JOIN (SELECT unnest(range(0, {ids})) AS id) r"
+    case = []
     for k, i in enumerate(order):
+        scale = " * ".join(["1", *[radix(pattern.edges[x].label, "low") for x in (order[k + 1 :] if kind == "high" else order[:k])]])
         e = pattern.edges[i]
         parent = "x0.nid" if e.parent == 0 else f"t{[j for j, x in enumerate(order) if pattern.edges[x].child == e.parent][0]}.nid"
         size = radix(e.label, "low")
         text += f" LEFT JOIN o_{e.label} e{k} ON e{k}.src = {parent} AND e{k}.ordinal = (r.id // ({scale})) % {size}"
         text += f" LEFT JOIN ({tests[e.child]}) t{k} ON t{k}.nid = e{k}.dst"
-        scale += f" * {size}"
         case.append(f"WHEN e{k}.dst IS NULL THEN '{k + 1} no_edge' WHEN t{k}.nid IS NULL THEN '{k + 1} node_test'")
     status = f"CASE {' '.join(case)} ELSE '{len(order) + 1} match' END"
-    return f"WITH {', '.join(common(pattern))}, s AS (SELECT {status} AS s FROM {text}) SELECT CAST(split_part(s, ' ', 1) AS INTEGER) AS step, split_part(s, ' ', 2) AS status, count(*) AS n FROM s GROUP BY s"
+    rows = f"WITH {', '.join(common(pattern))}, t AS (SELECT x0.nid AS root, r.id AS id, {status} AS s FROM {text}), s AS (SELECT root, id, CAST(split_part(s, ' ', 1) AS INTEGER) AS step, split_part(s, ' ', 2) AS status FROM t)"
+    return f"{rows} {outer or 'SELECT step, status, count(*) AS n FROM s GROUP BY step, status'}"
+
+
+def part_nodes(pattern: TreePattern, edges: int) -> list[int]:
+    """Node 0 and the ends of the first edges in topological order."""
+    return [0] + [pattern.edges[i].child for i in topological_edges(pattern)[:edges]]
+
+
+def part(pattern: TreePattern, edges: int) -> TreePattern:
+    """The pattern cut to its first edges."""
+    kept = part_nodes(pattern, edges)
+    cut = [pattern.edges[i] for i in topological_edges(pattern)[:edges]]
+    return TreePattern(tuple(pattern.nodes[n] for n in kept), tuple(PatternEdge(kept.index(e.parent), kept.index(e.child), e.label) for e in cut))
+
+
+def star(names, patterns: dict[str, TreePattern]) -> TreePattern:
+    """A pattern that names every edge label of some patterns, for ``common``."""
+    labels = sorted({e.label for x in names for e in patterns[x].edges})
+    return TreePattern(tuple([NodeTest()] * (len(labels) + 1)), tuple(PatternEdge(0, i + 1, x) for i, x in enumerate(labels)))
+
+
+def id_count(pattern: TreePattern, kind: str = "low") -> str:
+    """Number of ids, as an expression where ``common`` is in scope."""
+    return " * ".join(["1::BIGINT", *[f"{radix(pattern.edges[i].label, kind)}::BIGINT" for i in topological_edges(pattern)]])
+
+
+def bit_width(label: str) -> str:
+    return f"CAST(log2({radix(label, 'low')}) AS INTEGER)"
+
+
+def phases(pattern: TreePattern, caps: list[int], outer: str) -> str:
+    """``outer`` is a query over ``p`` (``cap, edge, elabel, width, phase``): a walk along the ordered edges that opens a phase when the next
+    edge does not fit any more."""
+    labels = [pattern.edges[i].label for i in topological_edges(pattern)]
+    edges = " UNION ALL ".join(f"SELECT {k} AS edge, '{x}' AS elabel, {bit_width(x)} AS width" for k, x in enumerate(labels))
+    walk = "SELECT c.cap, w.edge, w.elabel, w.width, 0 AS phase, w.width AS used FROM w, (VALUES " + ", ".join(f"({c})" for c in caps) + ") c(cap) WHERE w.edge = 0 UNION ALL SELECT p.cap, w.edge, w.elabel, w.width, CASE WHEN p.used + w.width > p.cap THEN p.phase + 1 ELSE p.phase END, CASE WHEN p.used + w.width > p.cap THEN w.width ELSE p.used + w.width END FROM p JOIN w ON w.edge = p.edge + 1"
+    return f"WITH RECURSIVE {', '.join(common(pattern))}, w AS ({edges}), p AS ({walk}) {outer}"

@@ -50,8 +50,8 @@ def write_edges(edges: DataFrame, path: str, fmt: str) -> None:
 
 
 def read_edges(spark: SparkSession, path: str, fmt: str) -> tuple[DataFrame, DataFrame | None]:
-    """Edges with an explicit schema, and the malformed lines of text formats apart."""
+    """Edges with an explicit schema, and the malformed lines of text formats apart (in ``_bad``)."""
     if fmt in ("csv", "json"):
-        raw = spark.read.schema(EDGE_SCHEMA + ", _bad string").option("mode", "PERMISSIVE").option("columnNameOfCorruptRecord", "_bad").format(fmt).load(path)
-        return raw.where("_bad IS NULL").drop("_bad"), raw.where("_bad IS NOT NULL").select("_bad")
+        raw = spark.read.schema(EDGE_SCHEMA + ", _bad string").option("mode", "PERMISSIVE").option("columnNameOfCorruptRecord", "_bad").option("columnPruning", "false").format(fmt).load(path)
+        return raw.where("_bad IS NULL").drop("_bad"), raw.where("_bad IS NOT NULL")
     return spark.read.schema(EDGE_SCHEMA).format(fmt).load(path), None

@@ -8,7 +8,6 @@ from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
-from pyspark.sql import types as T
 
 from twigspark.model.graph import PropertyGraph
 
@@ -156,14 +155,6 @@ def from_tables(spark: SparkSession, folder: str) -> PropertyGraph:
     return PropertyGraph(_Lazy(FACETS, lambda n: facet(spark, folder, n)), _Lazy(EDGES, lambda n: edges(spark, folder, n)))
 
 
-def check_schema(df: DataFrame, wanted: T.StructType) -> None:
-    """Raise unless ``df`` has the wanted columns with the wanted types."""
-    have = {f.name: f.dataType for f in df.schema.fields}
-    wrong = [f"{f.name}: {have.get(f.name)} instead of {f.dataType}" for f in wanted.fields if have.get(f.name) != f.dataType]
-    if wrong:
-        raise TypeError("; ".join(wrong))
-
-
 def alphabet(edges_: DataFrame) -> DataFrame:
     """The edge labels that occur."""
     return edges_.select("elabel").distinct()

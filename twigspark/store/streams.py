@@ -12,6 +12,19 @@ STREAM = T.StructType([T.StructField("elabel", T.StringType()), T.StructField("s
 CHUNK = 4096
 
 
+def check_stream(stream: DataFrame) -> None:
+    """Raise unless the frame has the columns of a stream."""
+    check_schema(stream, T.StructType([f for f in STREAM.fields if f.name != "elabel"]))
+
+
+def check_schema(df: DataFrame, wanted: T.StructType) -> None:
+    """Raise unless ``df`` has the wanted columns with the wanted types."""
+    have = {f.name: f.dataType for f in df.schema.fields}
+    wrong = [f"{f.name}: {have.get(f.name)} instead of {f.dataType}" for f in wanted.fields if have.get(f.name) != f.dataType]
+    if wrong:
+        raise TypeError("; ".join(wrong))
+
+
 def build_label_streams(edges: DataFrame, order_by: tuple[str, ...] = ("dst",)) -> DataFrame:
     """One shuffle by label and source, once for the graph; ordinals are fixed before any query-dependent filter."""
     spot = Window.partitionBy("elabel", "src").orderBy(*order_by)
@@ -83,9 +96,33 @@ def append_label(spark: SparkSession, path: str, streams: DataFrame) -> None:
     spark.createDataFrame([(r,) for r in rows], "value string").coalesce(1).write.mode("overwrite").text(f"{path}/manifest")
 
 
-def append_edges(streams: DataFrame, new: DataFrame) -> DataFrame:
-    """Streams with new edges after the old ones of their source (S4): old ordinals never change."""
-    last = streams.groupBy("elabel", "src").agg((F.max("ordinal") + 1).alias("_from"))
+def following_edges(streams: DataFrame, new: DataFrame) -> DataFrame:
+    """The streams' continuation by new edges (S4): ordinals follow the stored ones, which never change. Of what is stored only
+    sources of new edges are looked at."""
+    met = streams.join(new.select("elabel", "src").distinct(), ["elabel", "src"], "left_semi")
+    last = met.groupBy("elabel", "src").agg((F.max("ordinal") + 1).alias("_from"))
     spot = Window.partitionBy("elabel", "src").orderBy("dst")
     fresh = new.withColumn("_n", F.row_number().over(spot) - 1).join(last, ["elabel", "src"], "left")
-    return streams.unionByName(fresh.select("elabel", "src", (F.col("_n") + F.coalesce("_from", F.lit(0))).cast("int").alias("ordinal"), "dst"))
+    return fresh.select("elabel", "src", (F.col("_n") + F.coalesce("_from", F.lit(0))).cast("int").alias("ordinal"), "dst")
+
+
+def append_edges(streams: DataFrame, new: DataFrame) -> DataFrame:
+    return streams.unionByName(following_edges(streams, new))
+
+
+def compact_store(spark: SparkSession, path: str, to: str) -> None:
+    """A store grown by appends, written anew elsewhere: few files, sorted by label, source and ordinal, a fresh manifest."""
+    write_label_streams(read_label_streams(spark, path)[0], to)
+
+
+def store_bytes(spark: SparkSession, path: str) -> dict[str, int]:
+    """Bytes of the stored files of each label, from the file system."""
+    folder = spark.sparkContext._jvm.org.apache.hadoop.fs.Path(f"{path}/streams")
+    system = folder.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration())
+    return {x.getPath().getName().partition("=")[2]: system.getContentSummary(x.getPath()).getLength() for x in system.listStatus(folder) if x.isDirectory()}
+
+
+def write_bucketed(stream: DataFrame, name: str, key: str, buckets: int) -> DataFrame:
+    """A table with the rows of a stream in buckets of ``key``: joins of tables bucketed alike need no exchange."""
+    stream.write.mode("overwrite").bucketBy(buckets, key).sortBy(key).saveAsTable(name)
+    return stream.sparkSession.table(name)

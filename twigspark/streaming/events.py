@@ -2,16 +2,15 @@
 
 from __future__ import annotations
 
-import uuid
-
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from twigspark.match.matching import match_growth
 from twigspark.model.graph import PropertyGraph
 from twigspark.model.pattern import TreePattern
-from twigspark.plans.keep import shared_folder
+from twigspark.plans.keep import fresh_path
 from twigspark.sources.tables import scan
+from twigspark.store.streams import following_edges
 
 SCHEMA = "event_id long, ts timestamp_ntz, user_id long, event_type string, value double, props string"
 
@@ -25,7 +24,7 @@ def read_event_stream(spark: SparkSession, folder: str, name: str = "events.parq
 def run_available_now(stream: DataFrame, mode: str = "append") -> DataFrame:
     """Run a streaming query over what is there, into Parquet (append) or the state of the last batch (complete), and read it back."""
     spark = stream.sparkSession
-    at = f"{shared_folder(spark)}/stream-{uuid.uuid4().hex}"
+    at = fresh_path(spark, "stream")
     writer = stream.writeStream.trigger(availableNow=True).option("checkpointLocation", f"{at}/checkpoint")
     if mode == "append":
         writer = writer.outputMode("append").format("parquet").option("path", f"{at}/out")
@@ -53,19 +52,21 @@ def match_stream(roots: DataFrame, graph: PropertyGraph, pattern: TreePattern) -
     return match_growth(graph, pattern, roots=roots, layout=None, output="bindings")
 
 
-def ingest_edges(stream: DataFrame, path: str) -> None:
-    """Append arriving edges (``elabel, src, dst``) to stored streams; new ordinals follow the stored ones."""
-    from twigspark.store.streams import append_edges
+STORED = "elabel string, src long, ordinal int, dst long, batch long"
 
-    spark = stream.sparkSession
 
-    def add(batch: DataFrame, number: int) -> None:
-        stored = spark.read.schema("elabel string, src long, ordinal int, dst long").parquet(f"{path}/v*")
-        grown = append_edges(stored, batch).join(stored, ["elabel", "src", "ordinal"], "left_anti")
-        grown.write.mode("overwrite").parquet(f"{path}/v{number}")  # a repeated batch replaces its own part
+def ingest_batch(spark: SparkSession, path: str, batch: DataFrame, number: int) -> None:
+    """One batch of arriving edges (``elabel, src, dst``), as a folder of its own: ordinals follow those of all other batches, so a
+    batch that is repeated after a failure replaces its own part with the same rows."""
+    others = spark.read.schema(STORED).parquet(path).where(F.col("batch") != number).drop("batch")
+    following_edges(others, batch).write.mode("overwrite").parquet(f"{path}/batch={number}")
 
-    spark.createDataFrame([], "elabel string, src long, ordinal int, dst long").write.mode("overwrite").parquet(f"{path}/v_start")
-    stream.writeStream.trigger(availableNow=True).option("checkpointLocation", f"{path}-checkpoint").foreachBatch(add).start().awaitTermination()
+
+def ingest_edges(stream: DataFrame, path: str) -> None:
+    """Append arriving edges to stored streams; new ordinals follow the stored ones."""
+    spark = stream.sparkSession
+    spark.createDataFrame([], STORED).drop("batch").write.mode("overwrite").parquet(f"{path}/batch=-1")
+    stream.writeStream.trigger(availableNow=True).option("checkpointLocation", f"{path}-checkpoint").foreachBatch(lambda df, n: ingest_batch(spark, path, df, n)).start().awaitTermination()
 
 
 def click_then_purchase(stream: DataFrame, within: str = "1 hour") -> DataFrame:
@@ -82,10 +83,20 @@ def dedup_late(stream: DataFrame, delay: str = "1 day") -> DataFrame:
 
 def ingested(spark: SparkSession, folder: str) -> DataFrame:
     """The event edges after streaming ingest, in the form of label streams."""
-    at = f"{shared_folder(spark)}/ingest-{uuid.uuid4().hex}"
+    at = fresh_path(spark, "ingest")
     stream = read_event_stream(spark, folder).select(F.col("event_type").alias("elabel"), (F.col("user_id") * 32 + 2).alias("src"), (F.col("event_id") * 32 + 7).alias("dst"))
     ingest_edges(stream, at)
-    return spark.read.schema("elabel string, src long, ordinal int, dst long").parquet(f"{at}/v*")
+    return spark.read.schema(STORED).parquet(at).drop("batch")
+
+
+def repeated_events(spark: SparkSession, folder: str) -> DataFrame:
+    """The events as a stream in which every event comes twice, the second time in a later file."""
+    at = fresh_path(spark, "twice")
+    events = scan(spark, folder, "events")
+    events.write.parquet(f"{at}/first")
+    events.coalesce(1).write.parquet(f"{at}/second")
+    stream = spark.readStream.schema(SCHEMA).option("maxFilesPerTrigger", 1000).parquet(f"{at}/*")
+    return stream.withColumn("ts", F.col("ts").cast("timestamp"))
 
 
 def queries():
@@ -100,7 +111,7 @@ def queries():
     q["stream_match_roots"] = lambda s, d: run_available_now(match_stream(read_event_stream(s, d).where("event_type = 'signup'").select((F.col("user_id") * 32 + 2).alias("n0")), from_tables(s, d), PATTERNS["p4"]))
     q["stream_ingest_edges"] = ingested
     q["stream_click_purchase"] = lambda s, d: run_available_now(click_then_purchase(read_event_stream(s, d)))
-    q["stream_dedup"] = lambda s, d: run_available_now(dedup_late(read_event_stream(s, d))).select("event_id", "event_type")
+    q["stream_dedup"] = lambda s, d: run_available_now(dedup_late(repeated_events(s, d))).select("event_id", "event_type")
     q["batch_daily_degree"] = lambda s, d: scan(s, d, "events").groupBy(F.date_format("ts", "yyyy-MM-dd").alias("day"), "event_type").agg(F.count("*").alias("n"))
     return q
 
