@@ -164,10 +164,36 @@ def test_main_text(spark):
     assert html_blocks.extract(pages.where("false")).count() == 0
 
 
-def test_decision_tree_fits_its_table():
-    x, y = html_blocks.labelled_table()
-    tree = html_blocks.grow(x, y)
-    assert np.mean([html_blocks.decide(tree, r) == t for r, t in zip(x.tolist(), y, strict=True)]) > 0.97
+def test_decision_tree_uses_words_links_and_neighbours():
+    tree = html_blocks.grow(*html_blocks.labelled_table())
+    used = html_blocks.features_used(tree)
+    assert {"words", "link density"} <= set(used) and {"words before", "words after", "link density after", "link density before"} & set(used)
+    assert sum(n for k, n in used.items() if k.startswith(("words", "link"))) > sum(n for k, n in used.items() if not k.startswith(("words", "link")))
+    pages = html_blocks.examples(300, seed=99)  # pages that were not learned from
+    for part, least in ((pages, 0.99), (pages[1::2], 0.99)):  # the odd ones tell nothing by elements or names
+        x, y = html_blocks.labelled_table(part)
+        assert np.mean([html_blocks.decide(tree, r) == t for r, t in zip(x.tolist(), y, strict=True)]) > least
+
+
+def test_page_without_any_hint_is_told_by_neighbours():
+    tree = html_blocks.grow(*html_blocks.labelled_table())
+    said = lambda n: " ".join(["word"] * n)
+    line = "<div><a href=a>one</a> | <a href=b>two three</a> | <a href=c>four</a></div>"
+    page = f"<div>{said(2)}</div>{line}<div><p>{said(40)}</p><p>{said(2)}</p><p>{said(60)}</p></div>{line}<div>{said(2)}</div>"
+    assert html_blocks.main_text(page, tree) == "\n".join([said(40), said(2), said(60)])
+
+
+def test_whole_pages_table_against_plain_reading(spark):
+    """Pages of the given table hold their article between two tags and its blocks between paragraph and heading tags."""
+    import html
+    import re
+
+    got = {r["page_id"]: r for r in html_blocks.extract(spark.read.parquet("/root/testdata/sf0.01/pages.parquet")).collect()}
+    for r in spark.read.parquet("/root/testdata/sf0.01/pages.parquet").collect():
+        article = re.search(r"<article>(.*)</article>", r["html"] or "", re.S)
+        blocks = [" ".join(html.unescape(re.sub(r"<[^>]*>", "", x.replace("<br>", " "))).split()) for x in re.split(r"</?(?:p|h1)>", article[1] if article else "")]
+        want = "\n".join(x for x in blocks if x)
+        assert got[r["page_id"]]["text"] == want and got[r["page_id"]]["n_chars"] == len(want) and got[r["page_id"]]["url"] == r["url"]
 
 
 def test_mix(docs, nothing, spark):
