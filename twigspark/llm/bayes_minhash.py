@@ -15,7 +15,7 @@ With 32 bands of 4 rows a pair at similarity 0.75 exactly shares no band with pr
 Defined cases: null and empty texts, and texts of white space, have the empty set and are linked with nothing; fewer than five
 words make one shingle of the whole sequence; repeated rows are documents of the same class; null document ids take part
 (their component carries the smallest non-null id, null if there is none); an empty table gives an empty result; further
-columns of the input are ignored.
+columns of the input are ignored by ``near_duplicates`` and kept by ``drop_near_duplicates``, whatever their names.
 """
 
 from __future__ import annotations
@@ -29,7 +29,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from twigspark.llm.common import stash
+from twigspark.llm.common import settled, shielded, stash
 from twigspark.llm.components import components
 from twigspark.llm.shingles import SHINGLE, WordHashes, multipliers, shingle_set, signature
 
@@ -218,9 +218,10 @@ def _across(buckets: DataFrame, percent: int, size: int, block: int = BLOCK) ->
 def near_duplicates(docs: DataFrame, percent: int = PERCENT, size: int = SHINGLE) -> DataFrame:
     """``doc_id, n_shingles, component_id, kept, _row, stays`` for every row of ``docs`` (``doc_id, text``). ``kept`` marks the
     document that gives the component its id, ``stays`` exactly one row of each component (repeated rows included)."""
+    docs = settled(docs.select("doc_id", "text"))
     features = stash(document_features(docs, size), "near-features")
     filled = features.where("n_shingles > 0")
-    equal = filled.groupBy("h1", "h2").agg(F.min("_row").alias("cid"))
+    equal = stash(filled.groupBy("h1", "h2").agg(F.min("_row").alias("cid")), "near-equal")  # dealt for the join alone, as below
     member = stash(filled.select("_row", "h1", "h2").join(equal, ["h1", "h2"]).select("_row", "cid"), "near-members")
     heads = equal.select("cid")
     classes = features.join(heads, F.col("_row") == F.col("cid"), "left_semi").select(F.col("_row").alias("cid"), "n_shingles", "bands", "sig")
@@ -253,9 +254,10 @@ def near_duplicates(docs: DataFrame, percent: int = PERCENT, size: int = SHINGLE
 
 
 def drop_near_duplicates(docs: DataFrame, percent: int = PERCENT, size: int = SHINGLE) -> DataFrame:
-    """``docs``, all its columns, with one row of each component: the one with the smallest id."""
+    """``docs``, all its columns, whatever their names, with one row of each component: the one with the smallest id."""
+    given, docs = docs.columns, settled(shielded(docs, "doc_id", "text"))
     one = near_duplicates(docs, percent, size).where("stays").select("_row")
-    return docs.withColumn("_row", F.monotonically_increasing_id()).join(one, "_row", "left_semi").drop("_row")
+    return docs.withColumn("_row", F.monotonically_increasing_id()).join(one, "_row", "left_semi").drop("_row").toDF(*given)
 
 
 ORACLE = """

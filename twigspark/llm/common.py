@@ -28,10 +28,12 @@ def table(spark: SparkSession, folder: str, name: str, *columns: str) -> DataFra
 
 
 def shared_folder(spark: SparkSession) -> str:
-    """The folder that driver and executors share; a temporary one is set only where the session names none (tests)."""
+    """The folder that driver and executors share; only a local session (one machine, as in tests) may name none."""
     context = spark.sparkContext
     named = context.getConf().get("spark.checkpoint.dir", None) or context.getCheckpointDir()
     if not named:
+        if not context.master.startswith("local["):
+            raise ValueError("set spark.checkpoint.dir to a folder that driver and executors share")
         named = tempfile.mkdtemp(prefix="twigspark-")
         context.setCheckpointDir(named)
     return named.rstrip("/")
@@ -61,6 +63,33 @@ def _sweep() -> None:
             return
 
 
+#: Plans whose rows come in the same order and partitions each time they are computed.
+_STEADY = {"Project", "Filter", "LogicalRelation", "LocalRelation"}
+
+
+def settled(df: DataFrame, name: str = "input") -> DataFrame:
+    """``df``, fit to be numbered by ``monotonically_increasing_id`` in several scans: a plain scan of files is as it stands, anything
+    else is written to the shared folder first, since a second computation might number its rows otherwise."""
+    todo = [df._jdf.queryExecution().analyzed()]
+    while todo:
+        plan = todo.pop()
+        if plan.nodeName().split()[0] not in _STEADY or not plan.deterministic():
+            return stash(df, name, "zstd")
+        todo += [plan.children().apply(i) for i in range(plan.children().size())]
+    return df
+
+
+def shielded(df: DataFrame, *used: str) -> DataFrame:
+    """``df`` with every column but the ``used`` ones (the first of each name) under a name no operator uses; ``toDF(*df.columns)``
+    names the result as before. So a user's columns may have any name, even an operator's own or the same twice."""
+    seen: set[str] = set()
+    names = []
+    for i, c in enumerate(df.columns):
+        names.append(c if c in used and c not in seen else f"_user_{i}")
+        seen.add(c)
+    return df.toDF(*names)
+
+
 def partitions(spark: SparkSession) -> int:
     return max(1, int(spark.conf.get("spark.sql.shuffle.partitions")))
 

@@ -25,6 +25,8 @@ from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
+from twigspark.llm.common import shielded
+
 PER_LANGUAGE = 200
 SPAN = 3000
 TABLE = 1 << 14
@@ -280,7 +282,7 @@ def training_sample(docs: DataFrame, per_language: int = PER_LANGUAGE, span: int
 
 
 def predict(docs: DataFrame, tagger: Tagger | None) -> DataFrame:
-    """``docs`` (all its columns) with ``lang_pred`` and ``score``."""
+    """``docs`` (all its columns) with ``lang_pred`` and ``score``; columns of ``docs`` with those two names are replaced."""
     if tagger is None:
         return docs.withColumns({"lang_pred": F.lit(UNKNOWN), "score": F.lit(0.0)})
     kept = [c for c in docs.columns if c not in ("lang_pred", "score")]
@@ -309,6 +311,12 @@ def predict(docs: DataFrame, tagger: Tagger | None) -> DataFrame:
     return docs.select(*kept).mapInArrow(label, whole)
 
 
+def known_languages(docs: DataFrame, tagger: Tagger | None, least: float) -> DataFrame:
+    """``docs``, all its columns, whatever their names, without the rows that are in no language or in none with a score of ``least``."""
+    told = predict(shielded(docs, "text"), tagger)
+    return told.where((F.col("lang_pred") != UNKNOWN) & (F.col("score") >= least)).drop("lang_pred", "score").toDF(*docs.columns)
+
+
 def identify(docs: DataFrame) -> DataFrame:
     """Train on the documents that may be learned from, predict all: ``doc_id, held_out, lang_pred, score``."""
     tagger = train(training_sample(docs))

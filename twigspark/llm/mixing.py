@@ -6,7 +6,7 @@ the smallest keys, by a running sum. DataFrame functions only.
 
 Defined cases: a null text has size 0 and is never taken (nor is any other text without words); null sources form one source, last in order; a null
 document id or weight counts as empty or 1; repeated rows are separate documents that share a key; an empty table gives an
-empty result; further columns of the input are not read. The table of sources (one row each, a configuration-sized set) is
+empty result; further columns of the input are not read by ``mix`` and kept by ``mixed_documents``. The table of sources (one row each, a configuration-sized set) is
 ordered in one task, documents never are.
 """
 
@@ -15,7 +15,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from twigspark.llm.common import WORD, crc32_utf8, running, slices, stash
+from twigspark.llm.common import WORD, crc32_utf8, running, settled, shielded, slices, stash
 
 #: Weights of sources in code point order, repeating; total of the mix as a share of all words; most epochs of a source.
 CYCLE = (3, 1, 2)
@@ -85,11 +85,12 @@ def mix_labelled(docs: DataFrame, labels: DataFrame, carry: tuple[str, ...] = ()
 
 
 def mixed_documents(docs: DataFrame, labels: DataFrame, **policy) -> DataFrame:
-    """``docs``, all its columns, each row as often as the mix takes it."""
+    """``docs``, all its columns, whatever their names, each row as often as the mix takes it."""
+    given, docs = docs.columns, settled(shielded(docs, "doc_id", "text", "source"))
     numbered = docs.withColumn("_row", F.monotonically_increasing_id())
     taken = mix_labelled(numbered, labels, ("_row",), **policy).where("copies > 0").select("_row", F.col("copies").cast("int").alias("_copies"))
     again = numbered.join(taken, "_row").withColumn("_turn", F.explode(F.sequence(F.lit(1), F.col("_copies"))))
-    return again.select(*docs.columns)
+    return again.select(*docs.columns).toDF(*given)
 
 
 ORACLE = """

@@ -28,7 +28,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from twigspark.llm.common import stash
+from twigspark.llm.common import settled, shielded, stash
 from twigspark.llm.run_index import RunLengthIndex
 from twigspark.llm.shingles import mix64
 
@@ -108,7 +108,7 @@ def _sorted_out(occurrences: DataFrame, hot: int, name: str) -> tuple[DataFrame,
     content = stash(content, f"{name}-content")
     many = content.where("_n > 1").select("f", "c")
     whole = hits.where("not mixed").select("_row", "lo", "hi").unionByName(mixed.join(many, ["f", "c"], "left_semi").select("_row", "lo", "hi"))
-    size = content.groupBy("f").agg(F.count("*").alias("_k"))
+    size = stash(content.groupBy("f").agg(F.count("*").alias("_k")), f"{name}-sizes")
     asked = content.join(size, "f").select("f", "one.*", F.least(F.col("_n"), F.lit(2)).cast("int").alias("weight"), (F.col("_k") > hot).alias("hot"))
     return whole, asked
 
@@ -207,7 +207,7 @@ def repeated_spans(docs: DataFrame, length: int = LENGTH, hot: int = HOT) -> tup
     that lose something and are not copied whole) and ``texts`` (those texts among others). Whole copies are told by
     ``copies`` of the features."""
     made = stash(text_features(docs, length), "repeat-features")
-    equal = made.groupBy("sha").agg(F.count("*").alias("copies"), F.min("_row").alias("_first"))
+    equal = stash(made.groupBy("sha").agg(F.count("*").alias("copies"), F.min("_row").alias("_first")), "repeat-equal")
     features = stash(made.select("_row", "doc_id", "n_bytes", "sha").join(equal, "sha"), "repeat-copies")
     zipped = made.select("_row", F.explode(F.arrays_zip("f", "c", "lo", "hi", "m")).alias("x")).select("x.f", "x.c", "_row", "x.lo", "x.hi", "x.m", F.lit(1).alias("weight"))
     whole, contexts = _sorted_out(zipped, hot, "repeat-0")
@@ -258,7 +258,7 @@ def without(data: bytes, spans: list[tuple[int, int]]) -> bytes:
 
 def removal_report(docs: DataFrame, length: int = LENGTH, hot: int = HOT) -> DataFrame:
     """``doc_id, n_bytes, n_removed, n_spans, kept_sha256`` for every row of ``docs`` (``doc_id, text``)."""
-    features, ranges, texts = repeated_spans(docs, length, hot)
+    features, ranges, texts = repeated_spans(settled(docs.select("doc_id", "text")), length, hot)
 
     def cut(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
@@ -285,8 +285,9 @@ def removal_report(docs: DataFrame, length: int = LENGTH, hot: int = HOT) -> Dat
 
 
 def remove_repeats(docs: DataFrame, length: int = LENGTH, hot: int = HOT) -> DataFrame:
-    """``docs`` with all its columns and the repeated bytes taken out of ``text`` (characters cut in two go whole); ``n_chars``
-    follows where it exists."""
+    """``docs`` with all its columns, whatever their names, and the repeated bytes taken out of ``text`` (characters cut in two go whole);
+    ``n_chars`` follows where it exists."""
+    given, docs = docs.columns, settled(shielded(docs, "doc_id", "text", "n_chars"))
     features, ranges, _ = repeated_spans(docs, length, hot)
     gone = features.where((F.col("copies") > 1) & (F.col("n_bytes") >= length)).select("_row", F.array(F.struct(F.lit(0).cast("int").alias("lo"), (F.col("n_bytes") - length).cast("int").alias("hi"))).alias("ranges"))
     cuts = stash(ranges.unionByName(gone), "repeat-cuts").withColumnRenamed("_row", "_cut_row")
@@ -303,4 +304,4 @@ def remove_repeats(docs: DataFrame, length: int = LENGTH, hot: int = HOT) -> Dat
 
     rows = docs.withColumn("_cut_at", F.monotonically_increasing_id()).join(cuts, F.col("_cut_at") == F.col("_cut_row"), "left")
     both = rows.select(*docs.columns, "ranges").mapInArrow(cut, docs.schema)
-    return both.withColumn("n_chars", F.length("text").cast("long")) if "n_chars" in docs.columns else both
+    return (both.withColumn("n_chars", F.length("text").cast("long")) if "n_chars" in docs.columns else both).toDF(*given)

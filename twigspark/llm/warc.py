@@ -25,7 +25,7 @@ import pandas as pd
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from twigspark.llm.common import fresh_path
+from twigspark.llm.common import fresh_path, settled
 
 #: Fixed values of the archive format.
 VERSION = "WARC/1.1"
@@ -188,7 +188,7 @@ def assemble(records: DataFrame) -> DataFrame:
 def captures_query(pages: DataFrame) -> DataFrame:
     """Write the archives of ``pages``, read them back, and describe every capture."""
     path = fresh_path(pages.sparkSession, "warc")
-    write_archives(pages, path)
+    write_archives(settled(pages.select("page_id", "url", "html")), path)
     whole = assemble(read_records(pages.sparkSession, path, with_payload=False))
     answer = F.col("response")
     revisit = answer["kind"] == "revisit"
