@@ -7,17 +7,17 @@ The walk keeps a state for each cell (the corner where the curve enters it and t
 state and corner to step and next state is derived from the Gray code, for any number of dimensions.
 
 Defined cases: null text has size 1 (no bytes plus 1) and the checksum of an empty text; null source or language sorts last;
-ties on the curve go by checksum, document id and size; identical rows share the tie and are told apart by position only, so
+ties on the curve go by text (hash, checksum, size) and document id; identical rows share the tie and are told apart by position only, so
 their slots are interchangeable; fewer rows than shards leave shards empty; an empty table gives an empty result; further
 columns are ignored.
 """
 
 from __future__ import annotations
 
-from pyspark.sql import Column, DataFrame, Window
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from twigspark.llm.common import crc32_utf8, running, slices, stash
+from twigspark.llm.common import crc32_utf8, running, settled, shielded, slices, stash
 
 SHARDS = 16
 #: Bits of each dimension.
@@ -86,36 +86,47 @@ def size_class(size: Column, bits: int = BITS) -> Column:
 
 
 def rank_class(rows: DataFrame, column: str, bits: int = BITS) -> DataFrame:
-    """``_v_<column>, _q_<column>``: each distinct value with its rank among the values, scaled to the dimension."""
-    values = rows.select(F.col(column).alias(f"_v_{column}")).distinct()
-    spot = Window.orderBy(F.col(f"_v_{column}").asc_nulls_last())
-    whole = Window.orderBy(F.lit(1)).rowsBetween(Window.unboundedPreceding, Window.unboundedFollowing)
-    return values.select(f"_v_{column}", F.floor((F.row_number().over(spot) - 1) * (1 << bits) / F.count("*").over(whole)).cast("int").alias(f"_q_{column}"))
-
-
-def assign_shards(docs: DataFrame, shards: int = SHARDS, bits: int = BITS, categories: tuple[str, ...] = ("source", "lang")) -> DataFrame:
-    """``doc_id, size, text_crc32, <categories>, curve, shard, slot``: position along the curve, cut into ``shards`` runs whose
-    counts differ by one at most; ``slot`` numbers the rows of a shard from 0."""
-    slim = docs.select("doc_id", *categories, (F.coalesce(F.octet_length("text"), F.lit(0)) + 1).cast("long").alias("size"), crc32_utf8(F.col("text")).alias("text_crc32"))
+    """``_v_<column>, _q_<column>``: each distinct value with its rank among the values, scaled to the dimension. Values are ranked in
+    slices, since there may be very many."""
+    value = f"_v_{column}"
+    order = [F.col(value).asc_nulls_last()]
+    ranked = running(slices(rows.select(F.col(column).alias(value)).distinct(), order, "shard-values"), order, {"_rank": F.lit(1).cast("long")})
+    count = ranked.agg(F.count("*").alias("_count"))  # one row
+    return ranked.join(F.broadcast(count)).select(value, F.floor(F.col("_rank") * (1 << bits) / F.col("_count")).cast("int").alias(f"_q_{column}"))
+
+
+def assign_shards(docs: DataFrame, shards: int = SHARDS, bits: int = BITS, categories: tuple[str, ...] = ("source", "lang"), carry: tuple[str, ...] = ()) -> DataFrame:
+    """``doc_id, size, text_crc32, <categories>, curve, shard, slot`` and the columns ``carry``: position along the curve, cut into ``shards`` runs
+    whose counts differ by one at most; ``slot`` numbers the rows of a shard from 0. Rows with equal texts stand side by side, at the
+    place of the first of them on the curve (``curve``), so that only a cut that falls into such a group parts it."""
+    slim = docs.select(*carry, "doc_id", *categories, (F.coalesce(F.octet_length("text"), F.lit(0)) + 1).cast("long").alias("size"), crc32_utf8(F.col("text")).alias("text_crc32"), F.xxhash64(F.coalesce("text", F.lit(""))).alias("_text"))
     slim = stash(slim, "shard-rows")
     placed = slim
     for c in categories:
         placed = placed.join(rank_class(slim, c, bits), F.col(c).eqNullSafe(F.col(f"_v_{c}")), "left").drop(f"_v_{c}")
     dims = [F.col(f"_q_{c}") for c in categories] + [size_class(F.col("size"), bits)]
-    curved = placed.withColumn("curve", hilbert_index(dims, bits)).drop(*[f"_q_{c}" for c in categories])
-    order = [F.col("curve"), F.col("text_crc32"), F.col("doc_id").asc_nulls_last(), F.col("size"), *[F.col(c).asc_nulls_last() for c in categories]]
-    ranked = running(slices(curved, order, "shard-slices"), order, {"spot": F.lit(1).cast("long")})
+    curved = stash(placed.withColumn("_own", hilbert_index(dims, bits)).drop(*[f"_q_{c}" for c in categories]), "shard-curve")
+    group = ["_text", "text_crc32", "size"]
+    # written, so that a hot group can be split where it is joined
+    copies = stash(curved.groupBy(*group).agg(F.count("*").alias("_n"), F.min("_own").alias("_least")).where("_n > 1").drop("_n"), "shard-copies")
+    gathered = curved.join(copies, group, "left").withColumn("curve", F.coalesce("_least", "_own"))
+    order = [F.col("curve"), *map(F.col, group), F.col("_own"), F.col("doc_id").asc_nulls_last(), *[F.col(c).asc_nulls_last() for c in categories]]
+    ranked = running(slices(gathered, order, "shard-slices"), order, {"spot": F.lit(1).cast("long")})
     whole = slim.agg(F.count("*").alias("_n"))  # one row
     numbered = ranked.join(F.broadcast(whole)).withColumn("shard", F.expr(f"cast((spot * {shards}) div _n as int)"))
     slot = F.col("spot") - F.expr(f"(shard * _n + {shards - 1}) div {shards}")
-    return numbered.select("doc_id", "size", "text_crc32", *categories, "curve", "shard", slot.alias("slot"))
+    return numbered.select("doc_id", "size", "text_crc32", *categories, "curve", "shard", slot.alias("slot"), *carry)
 
 
 def write_shards(docs: DataFrame, path: str, shards: int = SHARDS, categories: tuple[str, ...] = ("source", "lang")) -> None:
-    """Write whole rows of ``docs`` (ids unique) as one folder a shard, in curve order inside each file."""
-    where = assign_shards(docs, shards, categories=categories).select("doc_id", "shard", "slot").withColumnRenamed("doc_id", "_id")
-    rows = docs.join(where, F.col("doc_id").eqNullSafe(F.col("_id"))).drop("_id")
-    rows.repartitionByRange("shard", "slot").sortWithinPartitions("shard", "slot").drop("slot").write.partitionBy("shard").parquet(path)
+    """Write whole rows of ``docs`` as one folder a shard (``shard=<n>``), in curve order inside each file; a column of ``docs`` named
+    ``shard`` is written as ``shard_``."""
+    given = ["shard_" if c == "shard" else c for c in docs.columns]
+    rows = settled(shielded(docs, "doc_id", "text", *categories)).withColumn("_row", F.monotonically_increasing_id())
+    where = assign_shards(rows, shards, categories=categories, carry=("_row",)).select("_row", "shard", "slot")
+    placed = rows.join(where, "_row").repartitionByRange("shard", "slot").sortWithinPartitions("shard", "slot").drop("slot", "_row")
+    names = [*rows.columns[:-1], "shard"]
+    placed.select(*names).toDF(*given, "shard").write.partitionBy("shard").parquet(path)
 
 
 def shard_query(docs: DataFrame) -> DataFrame:
