@@ -5,6 +5,7 @@ from __future__ import annotations
 from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
 
 from twigspark.llm import bayes_minhash, crf_langid, drr_packing, hilbert_shards, html_blocks, kmeans_tree, mixing, runlength_dedup, simhash, warc
 from twigspark.llm.common import table
@@ -26,6 +27,12 @@ def op4_simhash(spark: SparkSession, folder: str) -> DataFrame:
     return simhash.edited_pairs(table(spark, folder, "documents", "doc_id", "text"))
 
 
+def simhash_block_tables(spark: SparkSession, folder: str) -> DataFrame:
+    """The other half of op4's method: which fingerprints lie within three bits of which."""
+    found = simhash.near_texts(table(spark, folder, "documents", "doc_id", "text"))
+    return found.select("fingerprint", "members", "least_id", F.concat_ws(" ", "near").alias("near"))
+
+
 def op5_kmeans_tree(spark: SparkSession, folder: str) -> DataFrame:
     return kmeans_tree.neighbours(table(spark, folder, "embeddings", "vec_id", "embedding"))
 
@@ -54,7 +61,7 @@ def op10_crf_langid(spark: SparkSession, folder: str) -> DataFrame:
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {f.__name__: f for f in (op1_runlength_dedup, op2_hilbert_shards, op3_warc_transactions, op4_simhash, op5_kmeans_tree, op6_html_blocks, op7_quality_mix, op8_bayes_minhash, op9_mixture_packing, op10_crf_langid)}
+    return {f.__name__: f for f in (op1_runlength_dedup, op2_hilbert_shards, op3_warc_transactions, op4_simhash, simhash_block_tables, op5_kmeans_tree, op6_html_blocks, op7_quality_mix, op8_bayes_minhash, op9_mixture_packing, op10_crf_langid)}
 
 
 def oracle_sql() -> dict[str, str]:

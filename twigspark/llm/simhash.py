@@ -17,13 +17,15 @@ from itertools import combinations
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from twigspark.llm.common import WORD_GAP, slices, stash
+from twigspark.llm.common import WORD_GAP, settled, slices, stash
 
 BITS = 64
 _LANE, _PER = 21, 3
 _SUMS = -(-BITS // _PER)
 #: Terms of one first-level sum; a lane holds twice as many.
 BLOCK = 1 << 20
+#: Fingerprints of one bucket of a block table on one side of a cell.
+CELL = 512
 
 
 def terms(text: Column) -> Column:
@@ -63,12 +65,13 @@ def as_hex(fingerprint: Column) -> Column:
     return F.lower(F.lpad(F.hex(fingerprint), 16, "0"))
 
 
-def near_fingerprints(prints: DataFrame, radius: int = 3, blocks: int = 6) -> DataFrame:
+def near_fingerprints(prints: DataFrame, radius: int = 3, blocks: int = 6, cell: int = CELL) -> DataFrame:
     """All pairs ``a < b`` of different fingerprints of the column ``fingerprint`` at most ``radius`` bits apart, with
     ``distance``. The bits form ``blocks`` blocks; two such fingerprints agree on at least ``blocks - radius`` of them, so
     each choice of that many blocks gives a table whose key is those blocks, and every pair meets in one table at least.
     Equal fingerprints are one class beforehand, so copies are never paired with each other. More blocks give longer keys
-    (fewer chance meetings) and more tables."""
+    (fewer chance meetings) and more tables. Keys of one fingerprint go at once; a bucket of more than ``cell`` becomes a grid of
+    cells in which every pair still meets once."""
     if not 0 <= radius < blocks <= BITS:
         raise ValueError("need 0 <= radius < blocks <= 64")
     edges = [i * BITS // blocks for i in range(blocks + 1)]
@@ -78,10 +81,29 @@ def near_fingerprints(prints: DataFrame, radius: int = 3, blocks: int = 6) -> Da
         masks.append(mask - (1 << 64) if mask >> 63 else mask)
     classes = prints.select("fingerprint").where("fingerprint is not null").distinct()
     keys = F.array(*[F.struct(F.lit(i).alias("t"), F.col("fingerprint").bitwiseAND(F.lit(m).cast("long")).alias("k")) for i, m in enumerate(masks)])
-    dealt = classes.select("fingerprint", F.explode(keys).alias("x")).select("fingerprint", "x.*")
-    left, right = dealt.withColumnRenamed("fingerprint", "a"), dealt.withColumnRenamed("fingerprint", "b")
-    met = left.join(right, ["t", "k"]).where((F.col("a") < F.col("b")) & (F.bit_count(F.col("a").bitwiseXOR(F.col("b"))) <= radius))
-    return met.groupBy("a", "b").agg(F.first(F.bit_count(F.col("a").bitwiseXOR(F.col("b")))).alias("distance"))
+    dealt = stash(classes.select("fingerprint", F.explode(keys).alias("x")).select("fingerprint", "x.*"), "simhash-tables")
+    shared = stash(dealt.groupBy("t", "k").agg(F.ceil(F.count("*") / cell).cast("int").alias("_n"), F.count("*").alias("_c")).where("_c > 1").drop("_c"), "simhash-buckets")
+    held = stash(dealt.join(shared, ["t", "k"]), "simhash-shared")
+    spot = F.pmod(F.xxhash64("fingerprint"), F.col("_n")).cast("int")
+    every = F.explode(F.sequence(F.lit(0), F.col("_n") - 1))
+    left = held.select("t", "k", spot.alias("_i"), every.alias("_j"), F.col("fingerprint").alias("a"))
+    right = held.select("t", "k", every.alias("_i"), spot.alias("_j"), F.col("fingerprint").alias("b"))
+    distance = F.bit_count(F.col("a").bitwiseXOR(F.col("b")))
+    met = left.join(right, ["t", "k", "_i", "_j"]).where((F.col("a") < F.col("b")) & (distance <= radius))
+    return met.groupBy("a", "b").agg(F.first(distance).alias("distance"))
+
+
+def near_texts(docs: DataFrame, radius: int = 3, blocks: int = 6) -> DataFrame:
+    """``fingerprint, members, least_id, near``: every fingerprint that occurs (hex), how many documents have it and the smallest of their ids,
+    and the sorted fingerprints within the radius with their distances (``<hex>:<distance>``), all found by the block tables."""
+    plain = settled(docs.select("doc_id", "text")).withColumn("_row", F.monotonically_increasing_id())
+    prints = stash(fingerprints(plain, ["_row", "doc_id"]), "simhash-all")
+    classes = prints.groupBy("fingerprint").agg(F.count("*").alias("members"), F.min("doc_id").alias("least_id"))
+    pairs = near_fingerprints(prints, radius, blocks)
+    both = pairs.unionByName(pairs.select(F.col("b").alias("a"), F.col("a").alias("b"), "distance"))
+    listed = both.groupBy(F.col("a").alias("fingerprint")).agg(F.sort_array(F.collect_list(F.concat_ws(":", as_hex(F.col("b")), "distance"))).alias("near"))
+    told = classes.join(listed, "fingerprint", "left")
+    return told.select(as_hex(F.col("fingerprint")).alias("fingerprint"), "members", "least_id", F.coalesce("near", F.array().cast("array<string>")).alias("near"))
 
 
 def following(docs: DataFrame) -> DataFrame:
@@ -100,7 +122,7 @@ def following(docs: DataFrame) -> DataFrame:
 def edited_pairs(docs: DataFrame) -> DataFrame:
     """``doc_id, n_chars, edited_sha256, fingerprint, edited_fingerprint, near_edited, near_next``: the fingerprints of every text and of its edited form: the last half of the code points replaced by the first as many
     of the next document. A text travels once to meet its neighbours, its opening once more to the document before it."""
-    plain = docs.select("doc_id", "text").withColumn("_row", F.monotonically_increasing_id())
+    plain = settled(docs.select("doc_id", "text")).withColumn("_row", F.monotonically_increasing_id())
     chain = following(plain)
     texts = plain.select("_row", F.coalesce("text", F.lit("")).alias("text"))
     asked = chain.select(F.col("next_row").alias("_row"), F.col("_row").alias("_owner"), F.floor(F.col("n_chars") / 2).cast("int").alias("_half"))
