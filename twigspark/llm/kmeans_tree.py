@@ -8,8 +8,8 @@ queries are answered exactly, and visits are widened until the leaves opened hol
 Neighbouring leaves form a shelf. Shelves are searched in cells of bounded size (one with very many vectors or queries becomes a
 grid), by matrix products that leave out the leaves a query did not open; cells return their best few for each query, with exact double-precision scores, and ties go to the smaller id.
 
-Defined cases: vectors that are null, zero, of another length than most, or hold null or non-finite components take no part,
-nor do rows without id; a query's own row is every row with its id; other repeated rows are candidates each; fewer candidates
+Defined cases: vectors that are null, zero, or hold null or non-finite components take no part, nor do rows without id; shorter vectors
+count as if zeros followed; a query's own row is every row with its id; other repeated rows are candidates each; fewer candidates
 than asked for are all returned; an empty table gives an empty result; further columns of the input are ignored.
 """
 
@@ -115,11 +115,12 @@ def _kmeans(points: np.ndarray, k: int, rng: np.random.Generator, rounds: int =
 
 
 def usable(vectors: DataFrame, key: str = "vec_id", vector: str = "embedding") -> DataFrame:
-    """``vec_id, vec`` (doubles) of the rows that take part, all of the most frequent length."""
+    """``vec_id, vec`` (doubles) of the rows that take part; those shorter than the longest get zeros behind, which changes no inner
+    product."""
     finite = F.forall(vector, lambda x: x.isNotNull() & ~F.isnan(x) & (F.abs(x) < float("inf")))
     rows = vectors.where(F.col(key).isNotNull() & finite & F.exists(vector, lambda x: x != 0)).select(F.col(key).alias("vec_id"), F.col(vector).cast("array<double>").alias("vec"))
-    size = rows.groupBy(F.size("vec").alias("n")).agg(F.count("*").alias("c")).orderBy(F.desc("c"), "n").first()
-    return rows.where(F.size("vec") == (size["n"] if size else 0))
+    longest = rows.agg(F.max(F.size("vec"))).first()[0] or 0
+    return rows.select("vec_id", F.concat("vec", F.array_repeat(F.lit(0.0), F.lit(longest) - F.size("vec"))).alias("vec"))
 
 
 def _matrix(column: pa.Array) -> np.ndarray:
