@@ -125,11 +125,11 @@ def tokenized(docs: DataFrame, path: str, end_id: int = END_ID) -> DataFrame:
 
 
 class Servings:
-    """The servings of one queue of ``total`` tokens whose share of a window is ``total / whole``, numbered from 0 without the
+    """The servings of one queue of ``total`` tokens whose share of a window is ``weight / whole``, numbered from 0 without the
     rounds in which it is served nothing."""
 
-    def __init__(self, total: int, whole: int, window: int = WINDOW):
-        self.total, self.whole, self.earned = total, whole, window * total
+    def __init__(self, total: int, weight: int, whole: int, window: int = WINDOW):
+        self.total, self.whole, self.earned = total, whole, window * weight
         self.each = self.earned >= whole  # a token a round at least: no round is left out
         self.count = self.round_of(total - 1) + 1 if self.each else total
 
@@ -152,9 +152,16 @@ class Servings:
         return self.served(number) if self.each else min(self.total, number)
 
 
-def _queues(counts: DataFrame) -> DataFrame:
-    """``source, total, queue``: the sources numbered in order, null last."""
+def _queues(counts: DataFrame, weights: dict[str | None, int] | None) -> DataFrame:
+    """``source, total, weight, queue``: the sources numbered in order, null last."""
     totals = counts.groupBy("source").agg(F.sum("n").alias("total"))
+    if weights is None:
+        totals = totals.withColumn("weight", F.col("total"))
+    else:
+        if any(w < 1 for w in weights.values()):
+            raise ValueError("weights are whole numbers from 1 on")
+        named = counts.sparkSession.createDataFrame([*weights.items()] or [(None, 1)], "_named string, weight long")  # as long as the parameter
+        totals = totals.join(F.broadcast(named), F.col("source").eqNullSafe(F.col("_named")), "left").select("source", "total", F.coalesce("weight", F.lit(1)).cast("long").alias("weight"))
     order = [F.col("source").isNull(), F.col("source")]
     return stash(running(slices(totals, order, "pack-sources"), order, {"queue": F.lit(1).cast("long")}), "pack-queues")
 
@@ -164,21 +171,21 @@ def _blocks(queues: DataFrame, whole: int, window: int) -> DataFrame:
 
     def chunks(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            for queue, total in zip(batch.column("queue").to_pylist(), batch.column("total").to_pylist(), strict=True):
-                n = -(-Servings(total, whole, window).count // (BLOCK * SPREAD))
+            for queue, total, weight in zip(*(batch.column(c).to_pylist() for c in ("queue", "total", "weight")), strict=True):
+                n = -(-Servings(total, weight, whole, window).count // (BLOCK * SPREAD))
                 for at in range(0, n, 10000):
                     k = min(10000, n - at)
-                    yield pa.RecordBatch.from_arrays([pa.array([queue] * k, pa.int64()), pa.array([total] * k, pa.int64()), pa.array(range(at, at + k), pa.int64())], ["queue", "total", "chunk"])
+                    yield pa.RecordBatch.from_arrays([pa.array([queue] * k, pa.int64()), pa.array([total] * k, pa.int64()), pa.array([weight] * k, pa.int64()), pa.array(range(at, at + k), pa.int64())], ["queue", "total", "weight", "chunk"])
 
     def serve(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            for queue, total, chunk in zip(*(batch.column(c).to_pylist() for c in ("queue", "total", "chunk")), strict=True):
-                own = Servings(total, whole, window)
+            for queue, total, weight, chunk in zip(*(batch.column(c).to_pylist() for c in ("queue", "total", "weight", "chunk")), strict=True):
+                own = Servings(total, weight, whole, window)
                 numbers = range(chunk * BLOCK * SPREAD, min(own.count, (chunk + 1) * BLOCK * SPREAD))
                 firsts = [own.first(i) for i in [*numbers, numbers.stop]]
                 yield pa.RecordBatch.from_arrays([pa.array([own.round(i) for i in numbers], pa.int64()), pa.array([queue] * len(numbers), pa.int64()), pa.array(numbers, pa.int64()), pa.array(np.diff(firsts), pa.int64())], ["round", "queue", "number", "n"])
 
-    spread = queues.select("queue", "total").mapInArrow(chunks, "queue long, total long, chunk long").repartition("queue", "chunk")
+    spread = queues.select("queue", "total", "weight").mapInArrow(chunks, "queue long, total long, weight long, chunk long").repartition("queue", "chunk")
     servings = spread.mapInArrow(serve, "round long, queue long, number long, n long")
     order = [F.col("round"), F.col("queue")]
     placed = running(slices(servings, order, "pack-servings"), order, {"place": F.col("n")})
@@ -187,40 +194,42 @@ def _blocks(queues: DataFrame, whole: int, window: int) -> DataFrame:
     return by.select("queue", "block", F.col("x.place").alias("places"))
 
 
-def pack(docs: DataFrame, path: str | None = None, window: int = WINDOW, end_id: int = END_ID) -> DataFrame:
+def pack(docs: DataFrame, path: str | None = None, window: int = WINDOW, end_id: int = END_ID, weights: dict[str | None, int] | None = None) -> DataFrame:
     """One row for each piece (``PIECES``): a document's ids ``start .. start + length`` stand in sequence ``sequence_id`` from
-    ``offset`` on. Targets are the sources' own shares of the tokens, so that all queues end together."""
+    ``offset`` on. ``weights`` (whole numbers; 1 for sources not named) are the target proportions of a window; without them targets
+    are the sources' own shares of the tokens, so that all queues end together. When a queue runs dry, the others go on in their
+    proportions to each other; nothing is left out."""
     path = path or tokenizer_path()
     encoded = stash(tokenized(docs, path, end_id), "pack-ids", "zstd")
     counts = stash(encoded.groupBy("source", "part").agg(F.sum("tokens").alias("n")), "pack-counts")
-    queues = _queues(counts)
-    whole = queues.agg(F.sum("total")).first()[0] or 1
+    queues = _queues(counts, weights)
+    whole = queues.agg(F.sum("weight")).first()[0] or 1
     upto = Window.partitionBy("source").orderBy("part").rowsBetween(Window.unboundedPreceding, -1)
     before = counts.select("source", "part", F.coalesce(F.sum("n").over(upto), F.lit(0)).alias("base"))
     named = F.col("source").eqNullSafe(F.col("_source"))
-    base = stash(before.withColumnRenamed("source", "_source").join(queues, named).select("_source", F.col("part").alias("_part"), "base", "queue", "total"), "pack-base")
+    base = stash(before.withColumnRenamed("source", "_source").join(queues, named).select("_source", F.col("part").alias("_part"), "base", "queue", "total", "weight"), "pack-base")
     kind = ChunkIds(path).kind
 
     def cut(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         wide = kind.itemsize
         for batch in batches:
-            out: list[list] = [[] for _ in range(8)]
-            for doc, queue, total, tokens, first, ids in zip(*(batch.column(c).to_pylist() for c in ("doc_id", "queue", "total", "tokens", "first", "ids")), strict=True):
-                own, at = Servings(total, whole, window), first
+            out: list[list] = [[] for _ in range(9)]
+            for doc, queue, total, weight, tokens, first, ids in zip(*(batch.column(c).to_pylist() for c in ("doc_id", "queue", "total", "weight", "tokens", "first", "ids")), strict=True):
+                own, at = Servings(total, weight, whole, window), first
                 while at < first + tokens:
                     block = own.number(at) // BLOCK
                     stop = min(first + tokens, own.first((block + 1) * BLOCK))
-                    for column, value in zip(out, (doc, queue, total, tokens, block, at, at - first, ids[wide * (at - first) : wide * (stop - first)]), strict=True):
+                    for column, value in zip(out, (doc, queue, total, weight, tokens, block, at, at - first, ids[wide * (at - first) : wide * (stop - first)]), strict=True):
                         column.append(value)
                     at = stop
-            yield pa.RecordBatch.from_arrays([pa.array(x, pa.int64()) for x in out[:7]] + [pa.array(out[7], pa.binary())], ["doc_id", "queue", "total", "tokens", "block", "first", "start", "ids"])
+            yield pa.RecordBatch.from_arrays([pa.array(x, pa.int64()) for x in out[:8]] + [pa.array(out[8], pa.binary())], ["doc_id", "queue", "total", "weight", "tokens", "block", "first", "start", "ids"])
 
     def place(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             out: list[list] = [[] for _ in range(8)]
-            for doc, queue, total, tokens, block, first, start, data, places in zip(*(batch.column(c).to_pylist() for c in ("doc_id", "queue", "total", "tokens", "block", "first", "start", "ids", "places")), strict=True):
+            for doc, queue, total, weight, tokens, block, first, start, data, places in zip(*(batch.column(c).to_pylist() for c in ("doc_id", "queue", "total", "weight", "tokens", "block", "first", "start", "ids", "places")), strict=True):
                 ids = np.frombuffer(data, kind).astype("<u4").tobytes()
-                own, at, end = Servings(total, whole, window), first, first + len(data) // kind.itemsize
+                own, at, end = Servings(total, weight, whole, window), first, first + len(data) // kind.itemsize
                 number = own.number(at)
                 low = own.first(number)
                 while at < end:
@@ -236,5 +245,5 @@ def pack(docs: DataFrame, path: str | None = None, window: int = WINDOW, end_id:
             yield pa.RecordBatch.from_arrays([pa.array(x, pa.int64()) for x in out], [x.split()[0] for x in PIECES.split(", ")])
 
     rows = encoded.join(base, F.col("source").eqNullSafe(F.col("_source")) & (F.col("part") == F.col("_part")))
-    segments = rows.select("doc_id", "queue", "total", "tokens", (F.col("base") + F.col("before")).alias("first"), "ids").mapInArrow(cut, "doc_id long, queue long, total long, tokens long, block long, first long, start long, ids binary")
+    segments = rows.select("doc_id", "queue", "total", "weight", "tokens", (F.col("base") + F.col("before")).alias("first"), "ids").mapInArrow(cut, "doc_id long, queue long, total long, weight long, tokens long, block long, first long, start long, ids binary")
     return segments.join(_blocks(queues, whole, window), ["queue", "block"]).mapInArrow(place, PIECES)
