@@ -8,7 +8,9 @@ import zlib
 import numpy as np
 import pytest
 
-from twigspark.llm import bayes_minhash, crf_langid, drr_packing, hilbert_shards, html_blocks, kmeans_tree, mixing, run_index, runlength_dedup, simhash, warc
+from pyspark.sql import functions as F
+
+from twigspark.llm import bayes_minhash, crf_langid, drr_packing, hilbert_shards, html_blocks, kmeans_tree, mixing, run_index, runlength_dedup, simhash, warc, word_repeats
 from twigspark.llm.shingles import WordHashes, shingle_set
 
 SCHEMA = "doc_id long, text string, lang string, source string, n_chars long, f string, c long"
@@ -105,6 +107,49 @@ def test_shards(docs, nothing, spark):
     assert hilbert_shards.shard_query(nothing).count() == 0
 
 
+def test_shard_query_against_plain_reading(docs):
+    source = {}
+    for r in docs.collect():
+        data = (r["text"] or "").encode()
+        source.setdefault((r["doc_id"], len(data) + 1, zlib.crc32(data)), []).append(r["text"])
+    rows = hilbert_shards.shard_query(docs).collect()
+    assert sorted((str(r["doc_id"]), r["size"], r["text_crc32"]) for r in rows) == sorted((str(k[0]), *k[1:]) for k, v in source.items() for _ in v)
+    assert {r["law"] for r in rows} == {"rows"} and {r["grown_shard"] for r in rows} == {None}
+    order = sorted(rows, key=lambda r: (r["shard"], r["slot"]))
+    groups = [(r["size"], r["text_crc32"]) for r in order]
+    turns = [g for k, g in enumerate(groups) if k == 0 or groups[k - 1] != g]
+    assert len(turns) == len(set(turns))  # equal texts stand side by side, so only a cut parts them
+
+
+def test_written_shards_keep_repeated_rows_and_columns(docs, spark, tmp_path):
+    frame = docs.withColumn("shard", docs.c).withColumnRenamed("f", "_row")
+    hilbert_shards.write_shards(frame, str(tmp_path / "s"))
+    back = spark.read.parquet(str(tmp_path / "s"))
+    assert back.count() == docs.count() and set(back.columns) == {*frame.columns, "shard_", "shard"}
+    assert sorted(r[0] for r in back.select("shard_").collect()) == sorted(r["c"] for r in docs.collect())
+
+
+def test_columns_with_any_name_survive(docs, spark):
+    """Columns named as the operators name their own, some twice."""
+    names = ["ranges", "_row", "_copies", "_turn", "_cut_row", "_cut_at", "score", "lang_pred", "size", "key", "copies", "x", "x"]
+    wide = docs.select("*", *[docs.c.alias(n) for n in names])
+    labels = spark.createDataFrame([(5, 1, 0)], "doc_id long, quality int, toxic int")
+    tagger = crf_langid.train([("bala nola tala " * 20, "aa"), ("krex trox " * 20, "bb")])
+    for out in (runlength_dedup.remove_repeats(wide), word_repeats.remove_passages(wide), bayes_minhash.drop_near_duplicates(wide), mixing.mixed_documents(wide, labels), crf_langid.known_languages(wide, tagger, 0.0)):
+        assert out.columns == wide.columns
+        rows = out.collect()
+        assert rows and all(len({r[k] for k in range(len(r) - len(names) - 1, len(r))}) == 1 for r in rows)
+    assert bayes_minhash.near_duplicates(wide).count() == wide.count() == hilbert_shards.shard_query(docs.withColumn("_text", docs.c)).count()
+
+
+def test_rows_are_numbered_once_for_unsteady_input(docs, spark, sf_dir):
+    from twigspark.llm.common import settled
+
+    plain = spark.read.parquet(f"{sf_dir}/documents.parquet").where("doc_id > 3").select("doc_id", "text")
+    assert settled(plain) is plain
+    assert settled(plain.repartition(3)) is not plain and settled(plain.orderBy(F.rand())).count() == plain.count()
+
+
 def test_archives_round_trip(spark):
     pages = spark.createDataFrame([(1, "http://a/\r\nX: y", "<p>hi</p>"), (2, None, "<p>hi</p>"), (2, None, "<p>hi</p>"), (3, "u", None), (4, "u", ""), (None, "u", "a\r\n\r\nWARC/1.1\r\n\r\nb"), (5, "ü", "é " * 3000)], "page_id long, url string, html string")
     got = sorted(warc.captures_query(pages).collect(), key=str)
@@ -119,21 +164,65 @@ def test_archives_round_trip(spark):
     assert warc.captures_query(pages.where("false")).count() == 0
 
 
-def test_simhash(docs, nothing, spark):
-    rows = simhash.edited_pairs(docs).collect()
-    source = sorted(docs.collect(), key=lambda r: (r["doc_id"] is None, -(r["doc_id"] or 0)))
+def plain_fingerprint(text):
+    """Neighbouring word pairs vote, the last word alone; ties leave the bit 0."""
+    import re
+
+    import xxhash
+
+    words = [w for w in re.split(r"[\x20\x09-\x0D]+", text.lower()) if w]
+    votes = [0] * 64
+    for k, w in enumerate(words):
+        h = xxhash.xxh64_intdigest(w.encode(), 42)
+        if k + 1 < len(words):
+            h = xxhash.xxh64_intdigest(words[k + 1].encode(), h)
+        for b in range(64):
+            votes[b] += 1 if h >> b & 1 else -1
+    return sum(1 << b for b in range(64) if votes[b] > 0)
+
+
+def test_simhash_against_plain_reading(docs, nothing, spark):
+    """All columns, first and last documents included; of equal ids only the order among them is open, so ids are unique here."""
+    frame = docs.where("doc_id is null or doc_id <> 9").cache()
+    source = sorted(frame.collect(), key=lambda r: (r["doc_id"] is None, -(r["doc_id"] or 0)))
     texts = [r["text"] or "" for r in source]
-    edited = sorted(hashlib.sha256((t[: len(t) - len(t) // 2] + texts[(i + 1) % len(texts)][: len(t) // 2]).encode()).hexdigest() for i, t in enumerate(texts) if i not in (0, len(texts) - 1) and source[i]["doc_id"] != 9 and source[i - 1]["doc_id"] != 9)
-    assert len(rows) == len(texts) and set(edited) <= {r["edited_sha256"] for r in rows}
-    same = {r["fingerprint"] for r in rows if r["doc_id"] in (8, 9)}
-    assert len(same) == 1 and all(0 <= r["near_edited"] <= 1 for r in rows)
+    want = []
+    for i, t in enumerate(texts):
+        after = texts[(i + 1) % len(texts)]
+        edited = t[: len(t) - len(t) // 2] + after[: len(t) // 2]
+        a, b, c = map(plain_fingerprint, (t, edited, after))
+        like = lambda x, y: 1 - bin(x ^ y).count("1") / 64
+        want.append((source[i]["doc_id"], len(t), hashlib.sha256(edited.encode()).hexdigest(), f"{a:016x}", f"{b:016x}", like(a, b), like(a, c)))
+    got = [tuple(r) for r in simhash.edited_pairs(frame).collect()]
+    assert sorted(got, key=str) == sorted(want, key=str)
+    rows = simhash.edited_pairs(docs).collect()
+    assert len(rows) == docs.count() and len({r["fingerprint"] for r in rows if r["doc_id"] in (8, 9)}) == 1
     assert simhash.edited_pairs(nothing).count() == 0
+
+
+@pytest.mark.parametrize("cell", [512, 3])
+def test_block_tables_find_all_near_fingerprints(spark, cell):
     rng = random.Random(5)
     base = [rng.getrandbits(63) for _ in range(40)]
     prints = base + [x ^ (1 << rng.randrange(63)) ^ (1 << rng.randrange(63)) for x in base] + base[:5]
-    near = simhash.near_fingerprints(spark.createDataFrame([(x,) for x in prints], "fingerprint long"), 3).collect()
+    prints += [base[0] ^ (1 << k) for k in range(30)]  # a hot bucket
+    near = simhash.near_fingerprints(spark.createDataFrame([(x,) for x in prints], "fingerprint long"), 3, cell=cell).collect()
     unique = sorted(set(prints))
-    assert {(r["a"], r["b"]) for r in near} == {(a, b) for a, b in itertools.combinations(unique, 2) if bin(a ^ b).count("1") <= 3}
+    want = {(a, b, bin(a ^ b).count("1")) for a, b in itertools.combinations(unique, 2) if bin(a ^ b).count("1") <= 3}
+    assert len(near) == len(want) and {(r["a"], r["b"], r["distance"]) for r in near} == want
+
+
+def test_near_texts_against_plain_reading(docs, nothing):
+    rows = docs.collect()
+    by = {}
+    for r in rows:
+        by.setdefault(plain_fingerprint(r["text"] or ""), []).append(r["doc_id"])
+    want = {}
+    for f, own in by.items():
+        near = sorted(f"{g:016x}:{bin(f ^ g).count('1')}" for g in by if g != f and bin(f ^ g).count("1") <= 3)
+        want[f"{f:016x}"] = (len(own), min([x for x in own if x is not None], default=None), near)
+    assert {r["fingerprint"]: (r["members"], r["least_id"], r["near"]) for r in simhash.near_texts(docs).collect()} == want
+    assert simhash.near_texts(nothing).count() == 0
 
 
 def test_neighbours(spark):
@@ -142,8 +231,9 @@ def test_neighbours(spark):
     bad = [(500, None), (501, [0.0] * 8), (502, [None] + [1.0] * 7), (503, [float("nan")] * 8), (504, [1.0] * 3), (None, [1.0] * 8)]
     frame = spark.createDataFrame(vectors + bad, "vec_id long, embedding array<float>")
     got = kmeans_tree.neighbours(frame, k=10).collect()
-    data = {i: np.float32(v).astype(float) for i, v in vectors}
+    data = {i: np.float32(v).astype(float) for i, v in vectors} | {504: np.array([1.0] * 3 + [0.0] * 5)}  # shorter: zeros follow
     hits = total = 0
+    assert {r["query_id"] for r in got} == {i for i in data if i % 20 == 0}
     for q in [i for i in data if i % 20 == 0]:
         order = sorted((-(data[i] @ data[q]), i) for i in data if i != q)[:10]
         own = sorted((r["rank"], r["vec_id"], r["score"]) for r in got if r["query_id"] == q)
@@ -280,6 +370,13 @@ def test_languages(spark, docs, nothing):
     assert crf_langid.identify(docs.select("doc_id", "text", "lang", "f")).count() == docs.count()
 
 
+def test_held_out_documents_of_the_table(spark):
+    frame = spark.read.parquet("/root/testdata/sf0.01/documents.parquet").select("doc_id", "text", "lang")
+    told = crf_langid.identify(frame).join(frame.select("doc_id", "lang"), "doc_id").where("held_out AND lang IS NOT NULL AND lang_pred <> 'und'")
+    rows = told.select("lang", "lang_pred").collect()
+    assert len(rows) > 250 and sum(r["lang"] == r["lang_pred"] for r in rows) >= 0.98 * len(rows)
+
+
 def test_forward_backward_is_exact(monkeypatch):
     monkeypatch.setattr(crf_langid, "STRIDE", 3)
     rng = np.random.default_rng(1)
