@@ -196,6 +196,28 @@ def test_repeated_batch_replaces_its_part(spark, tmp_path):
     assert got == [("a", 1, 0, 10), ("a", 1, 1, 11), ("a", 1, 2, 9), ("a", 2, 0, 5), ("b", 1, 0, 12)]
 
 
+def test_keyed_ordinals_go_on_over_batches(spark, tmp_path):
+    import os
+
+    schema = "elabel string, src long, dst long"
+    parts = [[("a", 1, 10), ("a", 1, 11), ("b", 1, 12)], [("a", 1, 9), ("a", 2, 5), (None, 1, 3)], [("a", 1, 9), (None, 1, 4), ("a", None, 1)]]
+    for i, part in enumerate(parts):
+        at = str(tmp_path / f"in{i}")
+        spark.createDataFrame(part, schema).coalesce(1).write.parquet(at)
+        for name in os.listdir(at):
+            os.utime(f"{at}/{name}", (1000 + i, 1000 + i))
+    stream = spark.readStream.schema(schema).option("maxFilesPerTrigger", 1).parquet(str(tmp_path / "in*"))
+    got = [tuple(r) for r in streaming.run_available_now(streaming.number_edges(stream)).collect()]
+    assert sorted((str(x), str(s), d) for x, s, _, d in got) == sorted((str(x), str(s), d) for part in parts for x, s, d in part)
+    at = {}
+    for x, s, o, d in got:
+        at.setdefault((x, s), {})[o] = d
+    assert all(sorted(v) == list(range(len(v))) for v in at.values())
+    assert {at[("a", 1)][0], at[("a", 1)][1]} == {10, 11}
+    assert at[("a", 1)][2] == at[("a", 1)][3] == 9
+    assert at[(None, 1)] == {0: 3, 1: 4}
+
+
 def test_duplicates_go_and_late_rows_are_dropped(spark, tmp_path):
     import datetime
     import os

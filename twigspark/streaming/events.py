@@ -2,8 +2,12 @@
 
 from __future__ import annotations
 
+from collections.abc import Iterator
+
+import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql.streaming.state import GroupState, GroupStateTimeout
 
 from twigspark.match.matching import match_growth
 from twigspark.model.graph import PropertyGraph
@@ -69,6 +73,23 @@ def ingest_edges(stream: DataFrame, path: str) -> None:
     stream.writeStream.trigger(availableNow=True).option("checkpointLocation", f"{path}-checkpoint").foreachBatch(lambda df, n: ingest_batch(spark, path, df, n)).start().awaitTermination()
 
 
+def number_edges(stream: DataFrame) -> DataFrame:
+    """Arriving edges (``elabel, src, dst``) with ordinals from keyed state: one count for each label and source, no look at the
+    stored streams (S4, the other way). Old ordinals never change; edges of a source in one batch are numbered as they come, in
+    bounded frames, so a hot source is never held as a whole. Edges without a label or source form groups of their own. The
+    state store is the session's; for many sources that is the RocksDB provider."""
+
+    def number(key: tuple, frames: Iterator[pd.DataFrame], state: GroupState) -> Iterator[pd.DataFrame]:
+        following = state.get[0] if state.exists else 0
+        for frame in frames:
+            yield frame[["elabel", "src", "dst"]].assign(ordinal=range(following, following + len(frame)))[["elabel", "src", "ordinal", "dst"]]
+            following += len(frame)
+        state.update((following,))
+
+    edges = stream.select("elabel", "src", "dst")
+    return edges.groupBy("elabel", "src").applyInPandasWithState(number, "elabel string, src long, ordinal int, dst long", "following long", "append", GroupStateTimeout.NoTimeout)
+
+
 def click_then_purchase(stream: DataFrame, within: str = "1 hour") -> DataFrame:
     """A purchase within some time of a click of the same user: stream-stream interval join."""
     clicks = stream.where("event_type = 'click'").withWatermark("ts", "2 hours").select(F.col("user_id"), F.col("event_id").alias("click_id"), F.col("ts").alias("clicked"))
@@ -81,11 +102,15 @@ def dedup_late(stream: DataFrame, delay: str = "1 day") -> DataFrame:
     return stream.withWatermark("ts", delay).dropDuplicatesWithinWatermark(["event_id"])
 
 
+def event_edges(spark: SparkSession, folder: str) -> DataFrame:
+    """The events as a stream of edges from users."""
+    return read_event_stream(spark, folder).select(F.col("event_type").alias("elabel"), (F.col("user_id") * 32 + 2).alias("src"), (F.col("event_id") * 32 + 7).alias("dst"))
+
+
 def ingested(spark: SparkSession, folder: str) -> DataFrame:
     """The event edges after streaming ingest, in the form of label streams."""
     at = fresh_path(spark, "ingest")
-    stream = read_event_stream(spark, folder).select(F.col("event_type").alias("elabel"), (F.col("user_id") * 32 + 2).alias("src"), (F.col("event_id") * 32 + 7).alias("dst"))
-    ingest_edges(stream, at)
+    ingest_edges(event_edges(spark, folder), at)
     return spark.read.schema(STORED).parquet(at).drop("batch")
 
 
@@ -110,6 +135,8 @@ def queries():
     q["stream_sessions"] = lambda s, d: run_available_now(sessions(read_event_stream(s, d)), "complete").groupBy("user_id").agg(F.count("*").alias("sessions"), F.max("n").alias("longest"))
     q["stream_match_roots"] = lambda s, d: run_available_now(match_stream(read_event_stream(s, d).where("event_type = 'signup'").select((F.col("user_id") * 32 + 2).alias("n0")), from_tables(s, d), PATTERNS["p4"]))
     q["stream_ingest_edges"] = ingested
+    fans = lambda e: e.groupBy("elabel", "src").agg(F.count("*").alias("edges"), F.countDistinct("ordinal").alias("ordinals"), F.max("ordinal").alias("last"), F.min("dst").alias("least_dst"), F.sum("dst").alias("dst_sum"))
+    q["stream_number_edges"] = lambda s, d: fans(run_available_now(number_edges(event_edges(s, d))))
     q["stream_click_purchase"] = lambda s, d: run_available_now(click_then_purchase(read_event_stream(s, d)))
     q["stream_dedup"] = lambda s, d: run_available_now(dedup_late(repeated_events(s, d))).select("event_id", "event_type")
     q["batch_daily_degree"] = lambda s, d: scan(s, d, "events").groupBy(F.date_format("ts", "yyyy-MM-dd").alias("day"), "event_type").agg(F.count("*").alias("n"))
@@ -126,6 +153,7 @@ def oracle_sql():
     o["stream_sessions"] = "WITH a AS (SELECT user_id, ts, CASE WHEN ts >= lag(ts) OVER (PARTITION BY user_id ORDER BY ts) + INTERVAL 6 HOUR THEN 1 ELSE 0 END AS c FROM events), b AS (SELECT user_id, sum(c) OVER (PARTITION BY user_id ORDER BY ts ROWS UNBOUNDED PRECEDING) AS k FROM a), c AS (SELECT user_id, k, count(*) AS n FROM b GROUP BY 1, 2) SELECT user_id, count(*) AS sessions, max(n) AS longest FROM c GROUP BY 1"
     o["stream_match_roots"] = oracle.wrapped(PATTERNS["p4"], "SELECT m.* FROM m JOIN events e ON e.event_type = 'signup' AND e.user_id * 32 + 2 = m.n0")
     o["stream_ingest_edges"] = "SELECT event_type AS elabel, user_id * 32 + 2 AS src, CAST(row_number() OVER (PARTITION BY event_type, user_id ORDER BY event_id) - 1 AS INTEGER) AS ordinal, event_id * 32 + 7 AS dst FROM events"
+    o["stream_number_edges"] = "SELECT event_type AS elabel, user_id * 32 + 2 AS src, count(*) AS edges, count(*) AS ordinals, CAST(count(*) - 1 AS INTEGER) AS last, min(event_id) * 32 + 7 AS least_dst, CAST(sum(event_id * 32 + 7) AS BIGINT) AS dst_sum FROM events GROUP BY 1, 2"
     o["stream_click_purchase"] = "SELECT a.user_id, a.event_id AS click_id, b.event_id AS purchase_id FROM events a JOIN events b ON a.user_id = b.user_id AND a.event_type = 'click' AND b.event_type = 'purchase' AND b.ts BETWEEN a.ts AND a.ts + INTERVAL 1 HOUR"
     o["stream_dedup"] = "SELECT event_id, event_type FROM events"
     return o
