@@ -6,8 +6,9 @@ passage of more than 50 words holds a run of 51 whatever its bytes, so none is t
 
 Distribution as in ``runlength_dedup``, in words: each run of 51 words has an anchor, the place of its smallest hash of 16 words
 (the leftmost of equal ones). Equal runs have equal anchors at equal offsets. Runs that share an anchor form a range; groups of
-ranges with one content are decided by their digest, and ranges of groups with several contents run by run, by the hash of
-anchor, offset and run. Both are counts by key, so a passage shared by very many documents needs no way of its own.
+ranges with one content are decided by their digest. Ranges of groups with several contents go to the run-length indexes, a word
+as a symbol of eight bytes of its hash; those of hot groups (more contents than an index should take) are decided run by run, by
+the hash of anchor, offset and run.
 
 Defined cases: null and empty texts, and texts of fewer than 51 words, never change; equal texts of 51 words or more lose all
 their words; repeated rows are equal texts; runs may overlap others of the same text; an empty table gives an empty result.
@@ -16,7 +17,7 @@ their words; repeated rows are equal texts; runs may overlap others of the same
 from __future__ import annotations
 
 import re
-from collections.abc import Iterator
+from collections.abc import Callable, Iterator
 
 import numpy as np
 import pyarrow as pa
@@ -24,7 +25,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from twigspark.llm.common import settled, shielded, stash
-from twigspark.llm.runlength_dedup import _sorted_out, _with_texts, without
+from twigspark.llm.runlength_dedup import HOT, _asked, _indexed, _sorted_out, _with_texts, without
 from twigspark.llm.shingles import WordHashes, mix64
 
 WORDS = 51
@@ -119,14 +120,30 @@ def _single_runs(texts: DataFrame, words: int) -> DataFrame:
     return runs.select("f", F.lit(0).cast("long").alias("c"), "_row", "lo", F.col("lo").alias("hi"), F.lit(0).alias("m"), "weight")
 
 
-def repeated_runs(docs: DataFrame, words: int = WORDS) -> DataFrame:
+def word_symbols() -> Callable[[str], bytes]:
+    """Texts as eight bytes a word, none of them the separator of an index."""
+    known = WordHashes()
+
+    def encode(text: str) -> bytes:
+        split = _data(text).split()
+        hashed = np.fromiter(map(known.__getitem__, split), np.uint64, len(split))
+        return (mix64(hashed) & np.uint64(0x7F7F7F7F7F7F7F7F)).astype("<u8").tobytes()
+
+    return encode
+
+
+def repeated_runs(docs: DataFrame, words: int = WORDS, hot: int = HOT) -> DataFrame:
     """``_row, ranges``: the sorted ranges of first words of repeated runs of each text that has some (``docs`` has ``_row``,
     ``text``)."""
     made = stash(_occurrences(docs, words), "passage-contexts")
     zipped = made.select("_row", F.explode(F.arrays_zip("f", "c", "lo", "hi", "m")).alias("x")).select("x.f", "x.c", "_row", "x.lo", "x.hi", "x.m", F.lit(1).alias("weight"))
-    whole, asked = _sorted_out(zipped, 0, "passage-0")
-    runs = stash(_single_runs(_with_texts(asked, docs, "passage-texts"), words), "passage-runs")
-    found = whole.unionByName(_sorted_out(runs, 0, "passage-1")[0])
+    whole, asked = _sorted_out(zipped, hot, "passage-0")
+    texts = _with_texts(asked, docs, "passage-texts")
+    found = whole.unionByName(stash(_indexed(_asked(texts, False), words, word_symbols, 8), "passage-marks"))
+    crowded = _asked(texts, True)
+    if not crowded.isEmpty():
+        runs = stash(_single_runs(crowded, words), "passage-runs")
+        found = found.unionByName(_sorted_out(runs, 0, "passage-1")[0])
     return found.groupBy("_row").agg(F.sort_array(F.collect_list(F.struct("lo", "hi"))).alias("ranges"))
 
 
